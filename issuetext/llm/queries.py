@@ -6,7 +6,7 @@ from issuetext import _tokenizer_assets
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
-from issuetext.llm import bpe, decontaminate, simhash
+from issuetext.llm import bpe, decontaminate, fingerprint, simhash
 
 
 def table(spark: SparkSession, sf_dir: str, name: str) -> DataFrame:
@@ -55,6 +55,10 @@ def op5_simhash_groups(spark: SparkSession, sf_dir: str) -> DataFrame:
     return found.select("doc_id", F.lower(F.lpad(F.hex("fp"), 16, "0")).alias("fingerprint"), "component_id")
 
 
+def op9_canonical_digest(spark: SparkSession, sf_dir: str) -> DataFrame:
+    return fingerprint.edit_likeness(table(spark, sf_dir, "documents"))
+
+
 def encoded(docs: DataFrame, ranks: str = "byte_bpe_50k.tiktoken") -> DataFrame:
     """doc_id, n_tokens, ids_sha256, decoded_sha256 of every text, decoded from its own ids."""
     codec = bpe.load_codec(_tokenizer_assets.path(ranks), _tokenizer_assets.PATTERN)
@@ -72,6 +76,7 @@ def op10_byte_bpe(spark: SparkSession, sf_dir: str) -> DataFrame:
 QUERIES = {
     "op3_decontaminate": op3_decontaminate,
     "op5_simhash_groups": op5_simhash_groups,
+    "op9_canonical_digest": op9_canonical_digest,
     "op10_byte_bpe": op10_byte_bpe,
 }
 
