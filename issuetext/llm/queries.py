@@ -6,7 +6,7 @@ from issuetext import _tokenizer_assets
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
-from issuetext.llm import bpe, decontaminate, fingerprint, simhash, url_filter, warc
+from issuetext.llm import bpe, decontaminate, fingerprint, langid, simhash, url_filter, warc
 from issuetext.plans.storage import scratch_path, written
 
 
@@ -99,6 +99,13 @@ def op5_simhash_groups(spark: SparkSession, sf_dir: str) -> DataFrame:
     return found.select("doc_id", F.lower(F.lpad(F.hex("fp"), 16, "0")).alias("fingerprint"), "component_id")
 
 
+def op6_language(spark: SparkSession, sf_dir: str) -> DataFrame:
+    docs = table(spark, sf_dir, "documents").withColumn("fold", langid.fold_of(F.col("doc_id"), 3))
+    model = langid.train(docs.where("fold <> 1").select("doc_id", "text", "lang"))
+    found = langid.identify(docs.select("doc_id", F.coalesce(F.col("fold") == 1, F.lit(False)).alias("held_out"), "text"), model, ("doc_id", "held_out"))
+    return found.select("doc_id", "held_out", "lang_pred", "score")
+
+
 def op9_canonical_digest(spark: SparkSession, sf_dir: str) -> DataFrame:
     return fingerprint.edit_likeness(table(spark, sf_dir, "documents"))
 
@@ -122,6 +129,7 @@ QUERIES = {
     "op2_url_verdicts": op2_url_verdicts,
     "op3_decontaminate": op3_decontaminate,
     "op5_simhash_groups": op5_simhash_groups,
+    "op6_language": op6_language,
     "op9_canonical_digest": op9_canonical_digest,
     "op10_byte_bpe": op10_byte_bpe,
 }

@@ -27,7 +27,7 @@ from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 from pyspark.sql import types as T
 
-from issuetext.llm.bpe import slices
+from issuetext.llm.arrays import slices
 from issuetext.operators.components import connected_components
 from issuetext.plans.storage import written
 
