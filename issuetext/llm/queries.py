@@ -6,7 +6,7 @@ from issuetext import _tokenizer_assets
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
-from issuetext.llm import bpe, decontaminate, fingerprint, langid, simhash, url_filter, warc
+from issuetext.llm import bpe, decontaminate, fingerprint, langid, quality, simhash, url_filter, warc
 from issuetext.plans.storage import scratch_path, written
 
 
@@ -29,6 +29,9 @@ SELECT page_id, payload_bytes, payload_digest,
 FROM h LEFT JOIN o USING (payload_digest)
 """
 
+#: Least score of a document that is predicted to be of quality.
+GOOD = 0.3
+
 URL_RULES = [
     url_filter.Rule("com", "/en/", "block"),
     url_filter.Rule("example.com", "/en/7", "allow"),
@@ -106,6 +109,19 @@ def op6_language(spark: SparkSession, sf_dir: str) -> DataFrame:
     return found.select("doc_id", "held_out", "lang_pred", "score")
 
 
+def quality_field(docs: DataFrame, labels: DataFrame) -> quality.ChainField | None:
+    """The field learned from the labelled rows whose id falls in no held-out fold."""
+    return quality.train(docs, labels.where(langid.fold_of(F.col("doc_id"), 5) != 0))
+
+
+def op8_line_quality(spark: SparkSession, sf_dir: str) -> DataFrame:
+    docs = table(spark, sf_dir, "documents").select("doc_id", "text")
+    field = quality_field(docs, table(spark, sf_dir, "labels").select("doc_id", "quality"))
+    scored = quality.score_documents(docs, field)
+    held_out = F.coalesce(langid.fold_of(F.col("doc_id"), 5) == 0, F.lit(False))
+    return scored.select("doc_id", held_out.alias("held_out"), "score", (F.col("score") >= GOOD).cast("int").alias("predicted"))
+
+
 def op9_canonical_digest(spark: SparkSession, sf_dir: str) -> DataFrame:
     return fingerprint.edit_likeness(table(spark, sf_dir, "documents"))
 
@@ -130,6 +146,7 @@ QUERIES = {
     "op3_decontaminate": op3_decontaminate,
     "op5_simhash_groups": op5_simhash_groups,
     "op6_language": op6_language,
+    "op8_line_quality": op8_line_quality,
     "op9_canonical_digest": op9_canonical_digest,
     "op10_byte_bpe": op10_byte_bpe,
 }
