@@ -6,7 +6,7 @@ from issuetext import _tokenizer_assets
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
-from issuetext.llm import bpe, decontaminate, fingerprint, langid, quality, simhash, url_filter, warc
+from issuetext.llm import bpe, decontaminate, fingerprint, langid, license_scan, line_dedup, quality, simhash, url_filter, warc
 from issuetext.plans.storage import scratch_path, written
 
 
@@ -97,6 +97,10 @@ FROM d LEFT JOIN n USING (doc_id) LEFT JOIN s USING (doc_id)
 """
 
 
+def op4_license_scan(spark: SparkSession, sf_dir: str) -> DataFrame:
+    return license_scan.scan_licenses(table(spark, sf_dir, "documents"))
+
+
 def op5_simhash_groups(spark: SparkSession, sf_dir: str) -> DataFrame:
     found = simhash.near_duplicates(table(spark, sf_dir, "documents"))
     return found.select("doc_id", F.lower(F.lpad(F.hex("fp"), 16, "0")).alias("fingerprint"), "component_id")
@@ -109,6 +113,16 @@ def op6_language(spark: SparkSession, sf_dir: str) -> DataFrame:
     return found.select("doc_id", "held_out", "lang_pred", "score")
 
 
+def op7_line_dedup(spark: SparkSession, sf_dir: str) -> DataFrame:
+    docs = table(spark, sf_dir, "documents").select("doc_id", "text")
+    return line_dedup.deduplicate_lines(docs).select(
+        "doc_id",
+        "removed_lines",
+        F.length("text").cast("long").alias("kept_chars"),
+        F.sha2(F.col("text").cast("binary"), 256).alias("kept_sha256"),
+    )
+
+
 def quality_field(docs: DataFrame, labels: DataFrame) -> quality.ChainField | None:
     """The field learned from the labelled rows whose id falls in no held-out fold."""
     return quality.train(docs, labels.where(langid.fold_of(F.col("doc_id"), 5) != 0))
@@ -144,8 +158,10 @@ QUERIES = {
     "op1_warc_revisits": op1_warc_revisits,
     "op2_url_verdicts": op2_url_verdicts,
     "op3_decontaminate": op3_decontaminate,
+    "op4_license_scan": op4_license_scan,
     "op5_simhash_groups": op5_simhash_groups,
     "op6_language": op6_language,
+    "op7_line_dedup": op7_line_dedup,
     "op8_line_quality": op8_line_quality,
     "op9_canonical_digest": op9_canonical_digest,
     "op10_byte_bpe": op10_byte_bpe,
