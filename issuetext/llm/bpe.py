@@ -1,8 +1,8 @@
 """Byte-level BPE encoding and decoding with a two-tier lookup.
 
 Tier 1: a minimal perfect hash over the vocabulary resolves a whole pre-token that is itself a
-token. Tier 2: a miss is merged with a heap over a doubly linked list of byte parts, least rank
-first and leftmost among equals.
+token. Tier 2: a miss is merged with a heap over a doubly linked list of bytes, least rank first and
+leftmost among equals; which ids merge into which is a table made from the vocabulary.
 
 Defined results: a null text encodes like an empty one (no ids); any other column is carried only
 if named in `keep`; repeated rows give repeated results; an empty table gives an empty one.
@@ -23,6 +23,8 @@ from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 from pyspark.sql import types as T
 
+from issuetext.llm.arrays import slices
+
 #: Distinct pre-tokens that a worker remembers before it starts afresh.
 MEMO = 400_000
 
@@ -78,6 +80,14 @@ class Codec(dict):
         self.table = PerfectHash(list(ranks))
         self.rank = list(ranks.values())
         self.bytes_of = {i: t for t, i in ranks.items()}
+        self.single = [ranks[bytes([b])] for b in range(256)]
+        self.size = max(ranks.values()) + 1
+        self.pairs = {
+            ranks[t[:cut]] * self.size + ranks[t[cut:]]: r
+            for t, r in ranks.items()
+            for cut in range(1, len(t))
+            if t[:cut] in ranks and t[cut:] in ranks
+        }
         # the library's \s is the property; Python's also takes the separators 1C to 1F
         self.pattern = pattern.replace(r"\s", r"\p{White_Space}").replace(r"\S", r"\P{White_Space}")
         self.split = regex.compile(self.pattern).findall
@@ -96,34 +106,28 @@ class Codec(dict):
         return ids
 
     def merge(self, raw: bytes) -> tuple[int, ...]:
-        """Tier 2: parts are [start, end[i]); after[] and before[] link their starts."""
-        n = len(raw)
-        end = list(range(1, n + 1))
-        before = list(range(-1, n - 1))
-        heap: list[tuple[int, int, int]] = []
-
-        def offer(i: int) -> None:
-            if i >= 0 and (j := end[i]) < n and (r := self.rank_of(raw[i : end[j]])) >= 0:
-                heapq.heappush(heap, (r, i, end[j]))
-
-        for i in range(n):
-            offer(i)
-        gone = bytearray(n)
+        """Tier 2: ids in a doubly linked list by start byte (-1: merged away), a heap of rank and place."""
+        size, pair = self.size, self.pairs.get
+        ids = [self.single[b] for b in raw]
+        n = len(ids)
+        after, before = list(range(1, n + 1)), list(range(-1, n - 1))
+        heap = [r << 32 | i for i in range(n - 1) if (r := pair(ids[i] * size + ids[i + 1], -1)) >= 0]
+        heapq.heapify(heap)
         while heap:
-            _, i, stop = heapq.heappop(heap)
-            if gone[i] or end[i] == n or end[end[i]] != stop or gone[end[i]]:
-                continue  # one of the two parts has changed since
-            j = end[i]
-            gone[j], end[i] = 1, stop
-            if stop < n:
-                before[stop] = i
-            offer(before[i])
-            offer(i)
-        out, i = [], 0
-        while i < n:
-            out.append(self.rank_of(raw[i : end[i]]))
-            i = end[i]
-        return tuple(out)
+            best = heapq.heappop(heap)
+            rank, i = best >> 32, best & 0xFFFFFFFF
+            j = after[i]
+            if ids[i] < 0 or j >= n or pair(ids[i] * size + ids[j]) != rank:
+                continue  # one of the two has changed since
+            ids[i], ids[j], k, h = rank, -1, after[j], before[i]
+            after[i] = k
+            if k < n:
+                before[k] = i
+                if (r := pair(rank * size + ids[k], -1)) >= 0:
+                    heapq.heappush(heap, r << 32 | i)
+            if h >= 0 and (r := pair(ids[h] * size + rank, -1)) >= 0:
+                heapq.heappush(heap, r << 32 | h)
+        return tuple([x for x in ids if x >= 0])
 
     def encode(self, text: str | None) -> np.ndarray:
         if len(self) > MEMO:
@@ -186,18 +190,3 @@ def _mapped(df: DataFrame, codec: Codec, source: str, target: str, keep, step, c
                 yield pa.RecordBatch.from_arrays(columns, names=[f.name for f in schema.fields])
 
     return kept.mapInArrow(run, schema)
-
-
-def slices(batch: pa.RecordBatch, column: str, most: int = 8 << 20) -> Iterator[pa.RecordBatch]:
-    """Cut a batch so that a slice holds about `most` bytes of the column, one row at least."""
-    import pyarrow.compute as pc
-
-    if not batch.num_rows:
-        return
-    sizes = np.cumsum(pc.fill_null(pc.binary_length(batch.column(column)), 0).to_numpy(zero_copy_only=False))
-    start = 0
-    while start < len(sizes):
-        done = sizes[start - 1] if start else 0
-        stop = max(start + 1, int(np.searchsorted(sizes, done + most, side="right")))
-        yield batch.slice(start, stop - start)
-        start = stop
