@@ -158,20 +158,20 @@ def encode_documents(docs: DataFrame, codec: Codec, text: str = "text", keep: tu
 
 
 def decode_documents(encoded: DataFrame, codec: Codec, ids: str = "ids", keep: tuple[str, ...] = ("doc_id",)) -> DataFrame:
-    """keep + (decoded BINARY) for every row; null ids decode to no bytes."""
-    return _mapped(encoded, codec, ids, "decoded", keep, _decoded, None)
+    """keep + (decoded BINARY) for every row; null ids decode to no bytes. Only the tokens' bytes are broadcast."""
+    return _mapped(encoded, codec.bytes_of, ids, "decoded", keep, _decoded, None)
 
 
 def _encoded(codec: Codec, column: pa.Array) -> list[bytes]:
     return [codec.encode(t).tobytes() for t in column.to_pylist()]
 
 
-def _decoded(codec: Codec, column: pa.Array) -> list[bytes]:
-    return [codec.decode(np.frombuffer(b or b"", dtype="<u4").tolist()) for b in column.to_pylist()]
+def _decoded(bytes_of: dict[int, bytes], column: pa.Array) -> list[bytes]:
+    return [b"".join(map(bytes_of.__getitem__, np.frombuffer(b or b"", dtype="<u4").tolist())) for b in column.to_pylist()]
 
 
-def _mapped(df: DataFrame, codec: Codec, source: str, target: str, keep, step, count_type) -> DataFrame:
-    shared = df.sparkSession.sparkContext.broadcast(codec)
+def _mapped(df: DataFrame, table, source: str, target: str, keep, step, count_type) -> DataFrame:
+    shared = df.sparkSession.sparkContext.broadcast(table)
     kept = df.select(*[F.col(f"`{c}`") for c in keep], F.col(f"`{source}`").alias("__in"))
     fields = [f for f in kept.schema.fields if f.name != "__in"]
     if count_type is not None:

@@ -218,4 +218,4 @@ def keep_one(docs: DataFrame, radius: int = 3, width: int = 3) -> DataFrame:
     name one text for the choice to be unique, and rows with a null doc_id are all kept.
     """
     found = near_duplicates(docs, radius, width).where("doc_id is null or doc_id = component_id").select("doc_id").distinct()
-    return docs.join(found, docs["doc_id"].eqNullSafe(found["doc_id"]), "left_semi")
+    return docs.join(found.hint("merge"), docs["doc_id"].eqNullSafe(found["doc_id"]), "left_semi")

@@ -71,7 +71,7 @@ def write_archives(pages: DataFrame, path: str, least_bytes: int = 1000, date: s
     roles = roles.select(F.col("page_id").alias("r_page"), F.col("payload_digest").alias("r_digest"), "original")
     body = pages.select("page_id", "url", F.coalesce("html", F.lit("")).alias("html"))
     body = body.withColumn("digest", F.sha1(F.col("html").cast("binary")))
-    rows = body.join(roles, F.col("page_id").eqNullSafe(F.col("r_page")) & (F.col("digest") == F.col("r_digest")), "left")
+    rows = body.join(roles.hint("merge"), F.col("page_id").eqNullSafe(F.col("r_page")) & (F.col("digest") == F.col("r_digest")), "left")
     revisit = F.col("original").isNotNull()
     http = F.concat(
         F.lit("HTTP/1.1 200 OK\r\nContent-Type: text/html; charset=utf-8\r\nContent-Length: "),
