@@ -57,10 +57,13 @@ def build_ngrams(desc: DataFrame, tags: DataFrame, max_n: int = 4, min_support:
 
 def contiguous_ngrams(desc: DataFrame, keywords: DataFrame, max_n: int = 4) -> DataFrame:
     """(desc_id, gram STRING, n): runs of 1 to max_n adjacent words that hold a keyword."""
-    runs = F.flatten(F.array(*[
-        F.when(F.size("words") >= n, F.transform(F.sequence(F.lit(1), F.size("words") - n + 1), lambda i, n=n: F.array_join(F.slice("words", i, n), " "))).otherwise(F.array().cast("array<string>"))
-        for n in range(1, max_n + 1)
-    ]))
+    none = F.array().cast("array<string>")
+
+    def runs_of(n: int):
+        run = lambda i: F.array_join(F.slice("words", i, n), " ")
+        return F.when(F.size("words") >= n, F.transform(F.sequence(F.lit(1), F.size("words") - n + 1), run)).otherwise(none)
+
+    runs = F.flatten(F.array(*[runs_of(n) for n in range(1, max_n + 1)]))
     rows = desc.select("desc_id", F.explode(F.array_distinct(runs)).alias("gram"))
     rows = rows.withColumn("word", F.explode(F.array_distinct(F.split("gram", " "))))
     return rows.join(keywords.select("word"), "word").select("desc_id", "gram").distinct().withColumn("n", F.size(F.split("gram", " ")).cast("long"))

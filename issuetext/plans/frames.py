@@ -2,11 +2,11 @@
 
 from __future__ import annotations
 
-from functools import cached_property
-
 from pyspark.sql import DataFrame, SparkSession
+from pyspark.sql import functions as F
 
 from issuetext.operators import catalog, graph, keywords, ngrams, normalize, prepare, similarity
+from issuetext.plans import pipeline
 from issuetext.plans.cartridges import CARTRIDGES, REQUEST, Cartridge, catalog_frame
 from issuetext.plans.storage import written
 from issuetext.sources import feeds
@@ -76,21 +76,46 @@ class Frames:
         }[which]
         return self.spark.createDataFrame(rows, "word string" if which == "known" else "word string, other string")
 
-    @cached_property
+    @property
     def levers(self) -> DataFrame:
-        vocab = normalize.vocabulary(self.desc("request"))
-        return written(normalize.composed_map(vocab, self.words(REQUEST, "known"), self.words(REQUEST, "synonyms")), "levers")
+        return self.lever_map("request")
+
+    def lever_map(self, name: str) -> DataFrame:
+        """Composed word map over the vocabulary of a request feed."""
+        make = lambda: normalize.composed_map(normalize.vocabulary(self.desc(name)), self.words(REQUEST, "known"), self.words(REQUEST, "synonyms"))
+        return self._once("levers", name, make=lambda: written(make(), f"{name}-levers"))
 
     def norm(self, name: str = "request") -> DataFrame:
         """Distinct descriptions after all levers."""
         return self._once("norm", name, make=lambda: written(normalize.merge_distinct(self.normalized(name)), f"{name}-norm"))
 
     def normalized(self, name: str = "request") -> DataFrame:
-        return self._once("normalized", name, make=lambda: written(normalize.normalize(self.desc(name), self.levers), f"{name}-normalized"))
+        return self._once("normalized", name, make=lambda: written(normalize.normalize(self.desc(name), self.lever_map(name)), f"{name}-normalized"))
 
     def working(self, name: str) -> DataFrame:
         """What keywords are taken from: normalised requests, other feeds as cleaned."""
-        return self.norm() if name == "req" else self.desc("request" if name == "reqraw" else name)
+        normal = {"req": "request", "noisy": "request_noisy"}
+        return self.norm(normal[name]) if name in normal else self.desc("request" if name == "reqraw" else name)
+
+    def system_issues(self, threshold: float = 0.8) -> DataFrame:
+        """Tickets of the alert feed through catalog and cliques."""
+        make = lambda: pipeline.Engine(self.spark, CARTRIDGES["alert"]).system(self.feed("alert"), threshold)
+        return self._once("system", threshold, make=lambda: written(make(), "system-issues"))
+
+    def user_issues(self) -> DataFrame:
+        """Tickets of the request feed through catalog, levers and n-grams."""
+        return self._once("user", make=lambda: written(pipeline.Engine(self.spark, REQUEST).user(self.feed("request")), "user-issues"))
+
+    def gram_issues(self, name: str = "req", max_n: int = 4, feed: str = "request") -> DataFrame:
+        """Tickets of a request feed through levers and n-grams alone."""
+
+        def make() -> DataFrame:
+            issues = pipeline.ngram_issues(self.working(name), self.grams(name, max_n))
+            texts = self.normalized(feed) if name in ("req", "noisy") else self.desc(feed)
+            back = texts.select(F.col("desc_id").alias("old"), prepare.text_id(F.col("clean")).alias("desc_id")).join(issues, "desc_id")
+            return pipeline.attach(self.prep(feed), back.select(F.col("old").alias("desc_id"), "issue", "route", "group_key"))
+
+        return self._once("gram-issues", name, max_n, feed, make=lambda: written(make(), "gram-issues"))
 
     def ranks(self, name: str) -> DataFrame:
         return self._once("ranks", name, make=lambda: written(keywords.keyword_ranks(keywords.content_words(keywords.word_frequency(self.working(name)))), f"{name}-ranks"))

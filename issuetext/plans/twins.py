@@ -150,8 +150,8 @@ def reach(desc: str, edge_table: str) -> str:
 def all_cliques(desc: str, edge_table: str) -> str:
     """Every clique as an ascending id list."""
     return f"""SELECT [desc_id] AS m, desc_id AS last FROM {desc} UNION ALL
- SELECT list_append(c.m, e.b), e.b FROM {edge_table}_cliques c JOIN {edge_table} e ON c.last = e.a
- WHERE len(list_filter(c.m, lambda v: NOT list_contains((SELECT below FROM {edge_table}_below n WHERE n.desc_id = e.b), v))) = 0"""
+ SELECT list_append(c.m, e.b), e.b FROM {edge_table}_cliques c JOIN {edge_table} e ON c.last = e.a JOIN {edge_table}_below n ON n.desc_id = e.b
+ WHERE list_has_all(n.below, c.m)"""
 
 
 def clique_steps(comp: str, edge_table: str) -> str:
@@ -324,7 +324,68 @@ TABLES: dict[str, str] = {
 TABLES |= graph("alert_desc", "alert_pairs", 4, 5, "alert_e8")
 TABLES |= graph("alert_desc", "alert_pairs", 3, 5, "alert_e6")
 TABLES |= graph("alert_rest", "rest_pairs", 4, 5, "rest_e8")
+# the same levers over the vocabulary of the noisy cartridge
+_LEVER = re.compile(r"\brequest_(vocab2?|lever[123]|stem_vocab|spell|syn_map|norm_words|norm|link)\b")
+TABLES |= {
+    _LEVER.sub(r"noisy_\1", k): re.sub(r"\brequest_desc\b", "request_noisy_desc", _LEVER.sub(r"noisy_\1", v)) for k, v in TABLES.items() if _LEVER.fullmatch(k)
+}
+# levers of the whole vocabulary applied to what the catalog leaves
+TABLES |= {
+    f"urest_{k}": re.sub(r"\brequest_desc\b", "request_rest", TABLES[f"request_{k}"].replace("request_norm_words", "urest_norm_words")) for k in ("norm_words", "norm", "link")
+}
+
+
+def first_item(name: str) -> str:
+    return f"""SELECT desc_id, name AS issue, 'catalog' AS route, CAST(item_id AS VARCHAR) AS group_key
+ FROM (SELECT desc_id, min(item_id) AS item_id FROM {name}_map GROUP BY desc_id) JOIN {name}_catalog USING (item_id)"""
+
+
+def attached(prep: str, routed: str) -> str:
+    return f"""SELECT ticket_id, kind, issue, coalesce(route, 'none') AS route, group_key, truth FROM (SELECT *, CASE WHEN clean <> '' THEN {ID.format("clean")} END AS own_id FROM {prep}) LEFT JOIN {routed} ON desc_id = own_id"""
+
+
+def by_gram(name: str, link: str) -> str:
+    return f"""SELECT l.old_id AS desc_id, label AS issue, 'ngram' AS route, gram AS group_key FROM {link} l JOIN
+ (SELECT desc_id, array_to_string(gram, ' ') AS gram FROM {name}_best) USING (desc_id) JOIN {name}_labels USING (gram)"""
+
+
+def judged_by_majority(issues: str) -> str:
+    return f"""SELECT i.*, coalesce(usual = truth, false) AS "right" FROM {issues} i LEFT JOIN (SELECT route, group_key, truth AS usual FROM
+ (SELECT route, group_key, truth, row_number() OVER (PARTITION BY route, group_key ORDER BY count(*) DESC, truth) AS rn FROM {issues} WHERE group_key IS NOT NULL GROUP BY route, group_key, truth) WHERE rn = 1) USING (route, group_key)"""
+
+
+def judged_by_words(issues: str) -> str:
+    return f"""SELECT i.*, coalesce(ok, false) AS "right" FROM {issues} i LEFT JOIN (SELECT issue, truth, bool_and(hit) AS ok FROM
+ (SELECT p.issue, p.truth, t.part, bool_or(w.part = t.part) AS hit FROM (SELECT DISTINCT issue, truth FROM {issues} WHERE issue IS NOT NULL) p
+  JOIN (SELECT truth, coalesce(stem, x) AS part FROM (SELECT truth, unnest(string_split(truth, '#')) AS x FROM (SELECT DISTINCT truth FROM {issues})) LEFT JOIN request_stems ON word = x) t USING (truth)
+  JOIN (SELECT issue, coalesce(stem, x) AS part FROM (SELECT issue, unnest(string_split(issue, ' ')) AS x FROM (SELECT DISTINCT issue FROM {issues})) LEFT JOIN request_stems ON word = x) w USING (issue) GROUP BY ALL) GROUP BY ALL) USING (issue, truth)"""
+
+
+def evaluated(judged: str) -> str:
+    return f"""SELECT n, covered, "right", round(CASE WHEN n > 0 THEN covered * 1.0 / n ELSE 0 END, 6) AS coverage, round(CASE WHEN n > 0 THEN "right" * 1.0 / n ELSE 0 END, 6) AS accuracy_all,
+ round(CASE WHEN covered > 0 THEN "right" * 1.0 / covered ELSE 0 END, 6) AS accuracy_covered
+ FROM (SELECT count(*) AS n, count(issue) AS covered, count(*) FILTER ("right" AND issue IS NOT NULL) AS "right" FROM {judged})"""
+
+
 TABLES |= keyword_parts("req", "request_norm")
+TABLES |= keyword_parts("urest", "urest_norm")
+TABLES |= keyword_parts("noisy", "noisy_norm")
+TABLES |= {
+    "alert_routed": first_item("alert") + " UNION ALL SELECT desc_id, label, 'cluster', CAST(group_id AS VARCHAR) FROM rest_e8_groups JOIN rest_e8_l_label USING (group_id)",
+    "alert_issues": attached("alert_prep", "alert_routed"),
+    "alert_cluster_routed": "SELECT desc_id, label AS issue, 'cluster' AS route, CAST(group_id AS VARCHAR) AS group_key FROM alert_e8_groups JOIN alert_e8_l_label USING (group_id)",
+    "alert_cluster_issues": attached("alert_prep", "alert_cluster_routed"),
+    "alert_judged": judged_by_majority("alert_issues"),
+    "request_routed": first_item("request") + " UNION ALL " + by_gram("urest", "urest_link"),
+    "request_issues": attached("request_prep", "request_routed"),
+    "request_judged": judged_by_words("request_issues"),
+    "request_gram_routed": by_gram("req", "request_link"),
+    "request_gram_issues": attached("request_prep", "request_gram_routed"),
+    "request_gram_judged": judged_by_words("request_gram_issues"),
+    "noisy_gram_routed": by_gram("noisy", "noisy_link"),
+    "noisy_gram_issues": attached("request_noisy_prep", "noisy_gram_routed"),
+    "noisy_gram_judged": judged_by_words("noisy_gram_issues"),
+}
 TABLES |= keyword_parts("reqraw", "request_desc")
 TABLES |= prose("first_line", 10) | prose("short_line", 10) | prose("turn", 10)
 
