@@ -243,14 +243,18 @@ def scores(field: ChainField | None, data: np.ndarray, offsets: np.ndarray) -> n
 
 
 def train(docs: DataFrame, labels: DataFrame, per_class: int = 1500) -> ChainField | None:
-    """Fit on about per_class labelled documents of either label; None if none is labelled."""
+    """Fit on about per_class labelled documents of either label; None if none is labelled.
+
+    The chosen ids are about twice per_class, however many labels there are: they are broadcast, so
+    texts are read where they lie and only the sample's leave.
+    """
     known = labels.where("quality in (0, 1) and doc_id is not null").groupBy("doc_id").agg(F.round(F.avg("quality")).cast("int").alias("quality"))
     counts = {r[0]: r[1] for r in known.groupBy("quality").count().collect()}
     if not counts:
         return None
     share = F.create_map(*[F.lit(x) for q, n in counts.items() for x in (q, per_class / n)])
     chosen = known.where(F.pmod(F.xxhash64(F.lit("sample"), "doc_id"), 1_000_000) < 1_000_000 * share[F.col("quality")])
-    rows = docs.select("doc_id", F.substring("text", 1, SAMPLE_CHARS).alias("text")).join(chosen, "doc_id").orderBy("doc_id", "text").toArrow()
+    rows = docs.select("doc_id", F.substring("text", 1, SAMPLE_CHARS).alias("text")).join(F.broadcast(chosen), "doc_id").orderBy("doc_id", "text").toArrow()
     if not rows.num_rows:
         return None
     quality = np.array(rows.column("quality").to_pylist(), np.float64)
