@@ -65,9 +65,10 @@ def _named(rows: DataFrame, clash: DataFrame | None, name: str, d: str, form: Co
     if clash is None:
         return rows.withColumn(name, digest_text(F.col(d)))
     c = clash.select(F.col("d").alias("__d"), F.col("form").alias("__form"), F.col("rank").alias("__rank"))
-    rows = rows.join(c, (rows[d] == c["__d"]) & (form == c["__form"]), "left")
+    rows = rows.withColumn("__own", form)  # a call of ICU counts as non-deterministic and may not stand in a join
+    rows = rows.join(c, (F.col(d) == F.col("__d")) & (F.col("__own") == F.col("__form")), "left")
     suffix = F.coalesce(F.concat(F.lit("-"), F.col("__rank").cast("string")), F.lit(""))
-    return rows.withColumn(name, F.concat(digest_text(F.col(d)), suffix)).drop("__d", "__form", "__rank")
+    return rows.withColumn(name, F.concat(digest_text(F.col(d)), suffix)).drop("__d", "__form", "__rank", "__own")
 
 
 def fingerprint_documents(docs: DataFrame, text: str = "text") -> DataFrame:

@@ -179,11 +179,11 @@ def without_lines(text: str, gone: list[int]) -> tuple[str, int]:
 def deduplicate_lines(docs: DataFrame, text: str = "text", least: int = LEAST_WORDS) -> DataFrame:
     """docs with the text shortened and a last column removed_lines LONG (one of that name is replaced)."""
     kept = docs.drop("removed_lines")
-    gone = deletions(kept, text, least).select(F.col("doc_id").alias("__d"), F.col("th").alias("__t"), "gone")
+    gone = deletions(kept, text, least).select(F.col("doc_id").alias("__d"), F.col("th").alias("__t"), F.col("gone").alias("__gone"))
     keyed = kept.withColumn("__th", F.xxhash64(text))
     # a shuffle at every size: a broadcast that gives way to it later would hide what it costs
     rows = keyed.join(gone.hint("merge"), (F.col("doc_id").cast("long") == F.col("__d")) & (F.col("__th") == F.col("__t")), "left")
-    rows = rows.select(*[F.col(f"`{c}`") for c in kept.columns], F.col("gone").alias("__gone"))
+    rows = rows.select(*[F.col(f"`{c}`") for c in kept.columns], "__gone")
     schema = T.StructType([*kept.schema.fields, T.StructField("removed_lines", T.LongType())])
     at, names = kept.columns.index(text), [*kept.columns, "removed_lines"]
 
