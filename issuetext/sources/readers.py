@@ -17,6 +17,7 @@ EXPORT = T.StructType([
     T.StructField("description", T.StringType()),
 ])
 BAD = "bad_record"
+STAMP = "yyyy-MM-dd'T'HH:mm:ss[.SSSSSS][.SSS][XXX]"
 
 
 def read_export(spark: SparkSession, path: str, kind: str) -> DataFrame:
@@ -27,6 +28,7 @@ def read_export(spark: SparkSession, path: str, kind: str) -> DataFrame:
     if kind in ("csv", "json"):
         schema = T.StructType([*EXPORT.fields, T.StructField(BAD, T.StringType())])
         reader = reader.schema(schema).option("mode", "PERMISSIVE").option("columnNameOfCorruptRecord", BAD)
+        reader = reader.option("timestampFormat", STAMP)
         if kind == "csv":
             reader = reader.option("header", True).option("multiLine", True).option("escape", '"')
         return reader.format(kind).load(path)
