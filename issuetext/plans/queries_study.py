@@ -141,11 +141,11 @@ def _(f: Frames) -> DataFrame:
 
 @query("baseline_no_prep")
 def _(f: Frames) -> DataFrame:
-    """Cliques of raw word sets: what detail does to grouping."""
+    """Components of raw word sets: what detail does to grouping."""
     raw = f.feed("alert").withColumn("words", prepare.space_tokens(F.col("description"))).withColumn("clean", F.array_join("words", " "))
     desc = prepare.distinct_descriptions(raw)
-    edges = similarity.dice_join(desc, 0.8)
-    return measures.size_summary(measures.group_sizes(graph.clique_groups(desc, edges)))
+    edges = similarity.dice_join(desc, 0.9)
+    return measures.size_summary(measures.group_sizes(graph.component_groups(desc, edges)))
 
 
 @query("baseline_clustering_on_user")
