@@ -26,7 +26,7 @@ from pyspark.sql import types as T
 from issuetext.llm.arrays import slices
 
 #: Distinct pre-tokens that a worker remembers before it starts afresh.
-MEMO = 400_000
+MEMO = 300_000
 
 
 class PerfectHash:
@@ -181,7 +181,7 @@ def _mapped(df: DataFrame, table, source: str, target: str, keep, step, count_ty
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         own = shared.value
         for batch in batches:
-            for part in slices(batch, "__in"):
+            for part in slices(batch, "__in", 2 << 20):
                 made = step(own, part.column("__in"))
                 columns = [part.column(c) for c in keep]
                 if count_type is not None:
