@@ -277,7 +277,7 @@ def score_documents(docs: DataFrame, field: ChainField | None, text: str = "text
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         for batch in batches:
-            for part in slices(batch, names[at], 2 << 20):
+            for part in slices(batch, names[at], 1 << 20):
                 made = scores(shared.value, *flat_text(part.column(at)))
                 yield pa.RecordBatch.from_arrays([*part.columns, pa.array(made, pa.float64())], names=names)
 
