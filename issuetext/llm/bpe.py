@@ -26,7 +26,7 @@ from pyspark.sql import types as T
 from issuetext.llm.arrays import slices
 
 #: Distinct pre-tokens that a worker remembers before it starts afresh.
-MEMO = 300_000
+MEMO = 400_000
 
 
 class PerfectHash:
