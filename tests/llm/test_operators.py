@@ -301,6 +301,18 @@ def test_url_verdicts(spark):
     assert url_filter.judge_urls(pages.limit(0), RULES).count() == 0
 
 
+def test_canonical_among_other_link_types(spark):
+    rows = [
+        (1, "http://a.org/p", "<link rel=\"alternate canonical\" href=\"http://x.com/bad/1\">"),
+        (2, "http://b.org/p", "<LINK href='http://x.com/bad/1' REL='shortlink\nCanonical'>"),
+        (3, "http://c.org/p", "<link rel=\"alternate\" href=\"http://x.com/bad/1\"> canonical"),
+        (4, "http://x.com/bad/1", None),
+    ]
+    pages = spark.createDataFrame(rows, "page_id long, url string, html string")
+    found = {r["page_id"]: r["verdict"] for r in url_filter.judge_urls(pages, RULES).collect()}
+    assert found == {1: "block", 2: "block", 3: "allow", 4: "block"}
+
+
 def test_rule_table_equals_chain(spark):
     from pyspark.sql import functions as F
 
