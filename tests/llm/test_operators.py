@@ -245,6 +245,28 @@ def test_license_coverage_is_that_of_brute_force():
         assert best[name].matched == sum(b.size for b in blocks)
 
 
+def test_license_notice_without_its_rarest_words():
+    scanner = license_scan.Scanner(license_scan.TEMPLATES)
+    own = random.Random(4)
+    filler = [f"w{i}" for i in range(90)]
+    for name, text in license_scan.TEMPLATES.items():
+        words = [w.decode() for w in decontaminate.words_of(text)]
+        spare = len(words) - scanner.enough[name]
+        rare = sorted(range(len(words)), key=lambda i: (sum(words[i] in t.lower().split() for t in license_scan.TEMPLATES.values()), words.count(words[i])))
+        for gone in [rare[:spare], *[own.sample(range(len(words)), spare) for _ in range(20)]]:
+            damaged = [f"v{i}" if i in gone else w for i, w in enumerate(words)]
+            whole = [*filler, *damaged, *filler]
+            matched = len(patience.align(whole, words))  # the whole text with the template
+            found = {m.license: m.matched for m in scanner.scan(" ".join(whole))}
+            assert matched < scanner.enough[name] or found[name] >= matched, (name, gone)
+    notice = license_scan.TEMPLATES["MIT-permission"]
+    for w in ("documentation", "restriction", "associated"):
+        notice = notice.replace(w, "altered")
+    assert "MIT-permission" in {m.license for m in scanner.scan(notice)}
+    close = license_scan.TEMPLATES["MIT-permission"].replace("free of charge", "free of charge restriction")
+    assert "MIT-permission" in {m.license for m in scanner.scan(f"restriction associated documentation {close} documentation restriction associated")}
+
+
 def test_warc_round_trip(spark):
     big = "x" * 1200
     tricky = "\r\n\r\nWARC/1.1\r\nContent-Length: 3\r\n\r\n" + "é" * 600 + "\r\n\r\n\r\n"
