@@ -143,8 +143,7 @@ def op9_canonical_digest(spark: SparkSession, sf_dir: str) -> DataFrame:
 def encoded(docs: DataFrame, ranks: str = "byte_bpe_50k.tiktoken") -> DataFrame:
     """doc_id, n_tokens, ids_sha256, decoded_sha256 of every text, decoded from its own ids."""
     codec = bpe.load_codec(_tokenizer_assets.path(ranks), _tokenizer_assets.PATTERN)
-    ids = bpe.encode_documents(docs, codec)
-    both = bpe.decode_documents(ids, codec, keep=("doc_id", "n_tokens", "ids"))
+    both = bpe.encode_documents(docs, codec, decoded=True)
     return both.select(
         "doc_id", "n_tokens", F.sha2("ids", 256).alias("ids_sha256"), F.sha2("decoded", 256).alias("decoded_sha256")
     )

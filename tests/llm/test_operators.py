@@ -52,6 +52,34 @@ def test_perfect_hash_is_minimal():
     assert [table.find(k) for k in keys] == list(range(5000))
     assert table.find(b"none") == -1
     assert bpe.PerfectHash([]).find(b"x") == -1
+    long = [b"-" * n for n in range(30, 80)] + [b"-" * 40 + b"x", b"-" * 40 + b"y"]
+    table = bpe.PerfectHash(long)
+    assert [table.find(k) for k in long] == list(range(len(long))) and table.find(b"-" * 40 + b"z") == -1
+
+
+def test_bpe_in_windows_and_with_little_memory(codec, monkeypatch):
+    own = random.Random(6)
+    library = library_encoding()
+    texts = ["".join(own.choice("abcdefghij klmnop'sé\n  漢!") for _ in range(5000)), "x" * 3000 + "ab" * 2000, " " * 4000 + "q", "é" * 2500, "'re" * 900]
+    expected = [library.encode_ordinary(t) for t in texts]
+    assert [codec.encode(t).tolist() for t in texts] == expected
+    for name, value in (("MOST", 64), ("SLOTS", 16), ("MEMO_BYTES", 2000), ("LONG", 100)):
+        monkeypatch.setattr(bpe, name, value)
+    small = bpe.load_codec(_tokenizer_assets.path("byte_bpe_50k.tiktoken"), _tokenizer_assets.PATTERN)
+    assert [small.encode(t).tolist() for t in texts] == expected
+    assert small.memo_bytes <= 2000
+    other = bpe.load_codec(_tokenizer_assets.path("byte_bpe_50k.tiktoken"), _tokenizer_assets.PATTERN + r"|\p{Cn}{9}")  # goes through regex
+    assert other.classes is None and [other.encode(t).tolist() for t in texts] == expected
+
+
+def test_bpe_memory_is_bounded_inside_a_text(codec):
+    own = np.random.default_rng(3)
+    letters = own.integers(97, 123, (1_050_000, 9)).astype(np.uint8)
+    letters[:, 0] = 32
+    text = letters.tobytes().decode()
+    assert len(codec.encode(text)) > 1_050_000
+    assert codec.memo_bytes <= bpe.MEMO_BYTES and len(codec.recent.size) == bpe.SLOTS
+    assert max(b - a for a, b in codec.windows(letters.ravel())) <= bpe.MOST
 
 
 def test_bpe_frames(spark, codec):
