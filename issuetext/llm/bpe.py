@@ -32,7 +32,7 @@ from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 from pyspark.sql import types as T
 
-from issuetext.llm.arrays import flat_text, slices
+from issuetext.llm.arrays import flat_text, slices, spread
 
 #: Bytes of text that are worked on at once.
 MOST = 1 << 20
@@ -438,12 +438,6 @@ class Codec:
         return self.decode_flat(own, np.array([0, len(own)]))[0].tobytes()
 
 
-def spread(begin: np.ndarray, size: np.ndarray) -> np.ndarray:
-    """begin[i], begin[i] + 1, ... size[i] of them, for all i one after another."""
-    ends = np.cumsum(size)
-    return np.arange(int(ends[-1]) if len(ends) else 0) + np.repeat(begin - (ends - size), size)
-
-
 def load_codec(ranks_path: str, pattern: str) -> Codec:
     """Codec of a rank file: base64 token, blank, rank on each line."""
     with open(ranks_path, "rb") as lines:

@@ -30,6 +30,8 @@ TAPS, STEP = 4, 252
 WINDOW = STEP + TAPS
 #: Number of filters of each width.
 FILTERS = {2: 16, 3: 16, 4: 16}
+#: Labels that a model may have; their counts come to the driver.
+MOST_LABELS = 10_000
 _FOLD = np.arange(256, dtype=np.uint8)
 _FOLD[:128] = [32 if not (97 <= b <= 122) else b for b in range(128)]
 
@@ -172,9 +174,11 @@ def fold_of(doc_id: Column, folds: int) -> Column:
 
 
 def training_windows(docs: DataFrame, label: str, per_class: int, windows: int) -> tuple[np.ndarray, np.ndarray, list[str]]:
-    """A bounded sample as (windows, label indices, labels). Labels must be few: counts are collected, at most 1000."""
+    """A bounded sample as (windows, label indices, labels). More than MOST_LABELS labels raise an error, none is dropped."""
     known = docs.where(F.col(label).isNotNull() & F.col("text").rlike(r"\p{L}"))
-    counts = {r[0]: r[1] for r in known.groupBy(label).count().orderBy(F.desc("count"), label).limit(1000).collect()}
+    counts = {r[0]: r[1] for r in known.groupBy(label).count().limit(MOST_LABELS + 1).collect()}
+    if len(counts) > MOST_LABELS:
+        raise ValueError(f"column {label} has more than {MOST_LABELS} labels")
     if not counts:
         return np.zeros((0, WINDOW), np.uint8), np.zeros(0, np.int64), []
     share = F.create_map(*[F.lit(x) for c, n in counts.items() for x in (c, per_class / n)])

@@ -4,7 +4,9 @@ A text's words are aligned with each license template near the template's rarest
 many that a text of enough coverage matches one of them; a stretch goes half the template's length (4
 words at least) past the template's ends. Anchors are words unique to both the stretch of text and the template, a longest increasing subsequence of them
 holds, and gaps are aligned recursively. Coverage is the share of template words matched; of the
-templates that reach `least`, the one with most matched words names the text's license.
+templates that reach `least`, the one with most matched words names the text's license. A template
+of fewer than `SHORT` words is a notice: it must stand whole and unbroken, as a few common words in
+order say nothing.
 
 Defined results: a null or wordless text has no license; repeated rows are scanned alike; equal
 matches go to the template named first in the alphabet; an empty table gives an empty one.
@@ -23,28 +25,12 @@ from pyspark.sql import types as T
 
 from issuetext.llm.arrays import slices
 from issuetext.llm.decontaminate import words_of
+from issuetext.llm.license_texts import NOTICES, TEXTS
 from issuetext.llm.patience import align
 
-# Wording of common license notices.
-TEMPLATES = {
-    "Apache-2.0": "Licensed under the Apache License, Version 2.0.",
-    "Apache-2.0-header": "Licensed under the Apache License, Version 2.0 (the License); you may not use this file except in "
-    "compliance with the License. You may obtain a copy of the License at http://www.apache.org/licenses/LICENSE-2.0",
-    "BSD-notice": "Redistribution and use in source and binary forms, with or without modification, are permitted provided "
-    "that the following conditions are met",
-    "CC-BY-4.0": "Licensed under CC BY 4.0.",
-    "CC-BY-NC-4.0": "Licensed under CC BY-NC 4.0.",
-    "CC-BY-SA-4.0": "Licensed under CC BY-SA 4.0.",
-    "GPL-3.0": "This work is licensed under the GNU General Public License, version 3.",
-    "GPL-header": "This program is free software: you can redistribute it and/or modify it under the terms of the GNU General "
-    "Public License as published by the Free Software Foundation",
-    "ISC": "Permission to use, copy, modify, and/or distribute this software for any purpose with or without fee is hereby "
-    "granted, provided that the above copyright notice and this permission notice appear in all copies.",
-    "MIT": "Released under the MIT License.",
-    "MIT-permission": "Permission is hereby granted, free of charge, to any person obtaining a copy of this software and "
-    "associated documentation files (the Software), to deal in the Software without restriction",
-    "MPL-2.0": "This Source Code Form is subject to the terms of the Mozilla Public License, v. 2.0.",
-}
+TEMPLATES = NOTICES | TEXTS
+#: A template of fewer words is found only as a whole.
+SHORT = 20
 
 
 class Match(NamedTuple):
@@ -71,7 +57,7 @@ class Scanner:
         self.uses: dict[bytes, list[str]] = {}
         for name, words in self.templates.items():
             n = len(words)
-            self.enough[name] = next((k for k in range(n + 1) if k / n >= least), n + 1)
+            self.enough[name] = n if n < SHORT else next((k for k in range(n + 1) if k / n >= least), n + 1)
             places = 0
             for w in sorted(set(words), key=lambda w: (spread[w], words.count(w), -len(w), w)):
                 self.uses.setdefault(w, []).append(name)
@@ -122,7 +108,7 @@ class Scanner:
                 if (Counter(words[low:high]) & need).total() < enough:
                     continue
                 pairs = align(words[low:high], template)
-                if not pairs or len(pairs) / len(template) < self.least:
+                if len(pairs) < enough or (len(template) < SHORT and pairs[-1][0] - pairs[0][0] != len(template) - 1):
                     continue
                 found = Match(name, len(pairs) / len(template), len(pairs), low + pairs[0][0], low + pairs[-1][0] + 1)
                 if name not in best or self.rank(found) < self.rank(best[name]):

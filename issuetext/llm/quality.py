@@ -4,9 +4,16 @@ Every line is labelled good or bad from features of itself and of the lines befo
 Forward-backward marginals, weighted by line length, add up to a share of good text, and a
 one-dimensional logistic step turns that share into the probability of label 1.
 
+Labels are known of documents only, so the lines' labels are learned by turns: every line starts
+with its document's label; a field is fitted, first of single lines by themselves, as labels that
+never change inside a document would only teach it to stay; lines that it contradicts change sides, unless the
+document would lose its label on half of its length; and the field is fitted again. So junk inside
+good text, good lines inside bad text and the moves between them are learned.
+
 The field is trained in numpy on a bounded sample: at most about `per_class` labelled documents of
-either label (chosen by a hash of doc_id, the same at every size), cut into sequences of at most
-`SEQUENCE` lines that carry their document's label. Scoring reads every line of every whole text.
+either label (chosen by a hash of doc_id, the same at every size), of which each gives at most
+`SEQUENCES` sequences of `SEQUENCE` lines, spread evenly from its first to its last line. Scoring
+reads every line of every whole text.
 
 Defined results: a null text counts as one empty line, as an empty text does; several labels of one
 document are averaged and rounded; a null doc_id is never learned from nor held out; repeated rows
@@ -26,9 +33,10 @@ from pyspark.sql import types as T
 
 from issuetext.llm.arrays import flat_text, slices
 
-SEQUENCE = 64
-#: Of a sampled document at most so many characters are learned from; scoring has no such bound.
-SAMPLE_CHARS = 100_000
+#: Lines of a sequence, and most sequences of a document, in training; scoring has no such bound.
+SEQUENCE, SEQUENCES = 64, 4
+#: A line changes sides if the field gives its label less than this.
+DOUBT = 0.5
 _CODES = np.arange(256)
 _SPACE = (_CODES == 32) | (_CODES == 9) | (_CODES == 11) | (_CODES == 12) | (_CODES == 13)
 _UPPER = (_CODES >= 65) & (_CODES <= 90)
@@ -185,19 +193,39 @@ def marginals(unary: np.ndarray, move: np.ndarray, of: np.ndarray) -> tuple[np.n
     return good, pair
 
 
-def fit(lines: Lines, quality: np.ndarray, rounds: int = 150, rate: float = 0.1, decay: float = 1e-3) -> ChainField:
-    """Train on lines whose text i has label quality[i]; conditional likelihood of the label sequences."""
-    f, y = lines.features, quality[lines.of].astype(np.float64)
+def fit(lines: Lines, quality: np.ndarray, rounds: int = 150, turns: int = 2) -> ChainField:
+    """Train on lines whose text i has label quality[i], with `turns` changes of line labels."""
+    mean, scale = lines.features.mean(0), lines.features.std(0) + 1e-6
+    field = ChainField(mean, scale, np.zeros(lines.features.shape[1] + 1), np.zeros((2, 2)), (1.0, 0.0))
+    own = quality[lines.of].astype(np.float64)
+    own_columns = (lines.features.shape[1] - 2) // 3
+    by_itself = lines._replace(features=np.where(np.arange(lines.features.shape[1]) < own_columns, lines.features, mean))
+    field = _climbed(field, by_itself, own, rounds, length=1)
+    for _ in range(turns):
+        field = _climbed(field, lines, line_labels(field, lines, own, len(quality)), max(1, rounds // 2))
+    return field._replace(calibration=_calibrated(good_share(field, lines, len(quality)), quality))
+
+
+def line_labels(field: ChainField, lines: Lines, own: np.ndarray, texts: int) -> np.ndarray:
+    """Labels of lines: their text's, but where the field doubts it, if most of the text's length keeps its label."""
+    good, _ = marginals(field.unary(lines.features), field.move, lines.of)
+    doubted = np.where(own == 1, good, 1 - good) < DOUBT
+    weight = lines.length + 1.0
+    lost = np.bincount(lines.of, weight * doubted, texts) / np.maximum(np.bincount(lines.of, weight, texts), 1)
+    return np.where(doubted & (lost < 0.5)[lines.of], 1 - own, own)
+
+
+def _climbed(field: ChainField, lines: Lines, y: np.ndarray, rounds: int, length: int = SEQUENCE, rate: float = 0.1, decay: float = 1e-3) -> ChainField:
+    """The field after `rounds` steps on the conditional likelihood of the label sequences y, of `length` lines each."""
     first = np.flatnonzero(np.r_[True, lines.of[1:] != lines.of[:-1]])
     nth = np.arange(len(y)) - np.repeat(first, np.diff(np.r_[first, len(y)]))
-    sequence = np.cumsum((nth % SEQUENCE) == 0) - 1
-    mean, scale = f.mean(0), f.std(0) + 1e-6
-    x = np.concatenate([(f - mean) / scale, np.ones((len(f), 1))], axis=1)
+    sequence = np.cumsum((nth % length) == 0) - 1
+    x = np.concatenate([(lines.features - field.mean) / field.scale, np.ones((len(y), 1))], axis=1)
     inner = np.r_[False, sequence[1:] == sequence[:-1]]
     seen = np.zeros((2, 2))
     np.add.at(seen, (y[np.flatnonzero(inner) - 1].astype(int), y[inner].astype(int)), 1)
     texts = max(1, len(first))
-    weight, move = np.zeros(x.shape[1]), np.zeros((2, 2))
+    weight, move = field.weight, field.move
     m, v = np.zeros(len(weight) + 4), np.zeros(len(weight) + 4)
     for step in range(1, rounds + 1):
         good, pair = marginals(x @ weight, move, sequence)
@@ -208,9 +236,7 @@ def fit(lines: Lines, quality: np.ndarray, rounds: int = 150, rate: float = 0.1,
         change = rate * (m / (1 - 0.9**step)) / (np.sqrt(v / (1 - 0.99**step)) + 1e-8)
         weight = weight - change[: len(weight)]
         move = move - change[len(weight) :].reshape(2, 2)
-    field = ChainField(mean, scale, weight, move, (1.0, 0.0))
-    share = good_share(field, lines, len(quality))
-    return field._replace(calibration=_calibrated(share, quality))
+    return field._replace(weight=weight, move=move)
 
 
 def good_share(field: ChainField, lines: Lines, texts: int) -> np.ndarray:
@@ -246,7 +272,7 @@ def train(docs: DataFrame, labels: DataFrame, per_class: int = 1500) -> ChainFie
     """Fit on about per_class labelled documents of either label; None if none is labelled.
 
     The chosen ids are about twice per_class, however many labels there are: they are broadcast, so
-    texts are read where they lie and only the sample's leave.
+    texts are read and described where they lie and only the sample's features leave.
     """
     known = labels.where("quality in (0, 1) and doc_id is not null").groupBy("doc_id").agg(F.round(F.avg("quality")).cast("int").alias("quality"))
     counts = {r[0]: r[1] for r in known.groupBy("quality").count().collect()}
@@ -254,18 +280,41 @@ def train(docs: DataFrame, labels: DataFrame, per_class: int = 1500) -> ChainFie
         return None
     share = F.create_map(*[F.lit(x) for q, n in counts.items() for x in (q, per_class / n)])
     chosen = known.where(F.pmod(F.xxhash64(F.lit("sample"), "doc_id"), 1_000_000) < 1_000_000 * share[F.col("quality")])
-    rows = docs.select("doc_id", F.substring("text", 1, SAMPLE_CHARS).alias("text")).join(F.broadcast(chosen), "doc_id").orderBy("doc_id", "text").toArrow()
+    rows = _sampled(docs.select("doc_id", "text").join(F.broadcast(chosen), "doc_id")).orderBy("doc_id", "length", "features").toArrow()
     if not rows.num_rows:
         return None
-    quality = np.array(rows.column("quality").to_pylist(), np.float64)
-    parts = [line_features(*flat_text(part.column("text"))) for batch in rows.to_batches() for part in slices(batch, "text")]
-    sizes = np.cumsum([0, *[int(p.of[-1]) + 1 for p in parts]])
+    length = [np.frombuffer(b, np.int64) for b in rows.column("length").to_pylist()]
     lines = Lines(
-        np.concatenate([p.features for p in parts]),
-        np.concatenate([p.length for p in parts]),
-        np.concatenate([p.of + s for p, s in zip(parts, sizes, strict=False)]),
+        np.concatenate([np.frombuffer(b, np.float32) for b in rows.column("features").to_pylist()]).reshape(sum(map(len, length)), -1).astype(np.float64),
+        np.concatenate(length),
+        np.repeat(np.arange(len(length)), [len(x) for x in length]),
     )
-    return fit(lines, quality)
+    return fit(lines, np.array(rows.column("quality").to_pylist(), np.float64))
+
+
+def spread_sequences(n: int) -> np.ndarray:
+    """Which of n lines are learned from: SEQUENCES sequences at most, evenly from the first to the last."""
+    count = -(-n // SEQUENCE)
+    taken = np.unique(np.linspace(0, count - 1, min(count, SEQUENCES)).round().astype(np.int64))
+    at = (taken[:, None] * SEQUENCE + np.arange(SEQUENCE)).ravel()
+    return at[at < n]
+
+
+def _sampled(docs: DataFrame) -> DataFrame:
+    """(doc_id, quality, length, features BINARY) of sampled lines, described where the texts lie."""
+    schema = T.StructType([docs.schema["doc_id"], docs.schema["quality"], T.StructField("length", T.BinaryType()), T.StructField("features", T.BinaryType())])
+
+    def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+        for batch in batches:
+            for part in slices(batch, "text", 1 << 20):
+                lines = line_features(*flat_text(part.column("text")))
+                begin = np.searchsorted(lines.of, np.arange(part.num_rows + 1))
+                at = [a + spread_sequences(b - a) for a, b in zip(begin[:-1].tolist(), begin[1:].tolist(), strict=True)]
+                length = [lines.length[i].astype(np.int64).tobytes() for i in at]
+                features = [lines.features[i].astype(np.float32).tobytes() for i in at]
+                yield pa.RecordBatch.from_arrays([part.column("doc_id"), part.column("quality"), pa.array(length, pa.binary()), pa.array(features, pa.binary())], schema.names)
+
+    return docs.select("doc_id", "quality", "text").mapInArrow(run, schema)
 
 
 def score_documents(docs: DataFrame, field: ChainField | None, text: str = "text") -> DataFrame:

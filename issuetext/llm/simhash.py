@@ -54,16 +54,17 @@ def text_fingerprint(text: str | None, width: int = 3) -> int:
     return int(np.packbits(2 * ones > len(grams), bitorder="little").view("<u8")[0])
 
 
-def fingerprints(docs: DataFrame, text: str = "text", width: int = 3) -> DataFrame:
-    """(doc_id, fp LONG: the fingerprint's 64 bits) of every row."""
-    kept = docs.select("doc_id", F.col(f"`{text}`").alias("__in"))
-    schema = T.StructType([kept.schema["doc_id"], T.StructField("fp", T.LongType())])
+def fingerprints(docs: DataFrame, text: str = "text", width: int = 3, keep: tuple[str, ...] = ()) -> DataFrame:
+    """(doc_id, keep, fp LONG: the fingerprint's 64 bits) of every row."""
+    own = ("doc_id", *keep)
+    kept = docs.select(*own, F.col(f"`{text}`").alias("__in"))
+    schema = T.StructType([*[kept.schema[c] for c in own], T.StructField("fp", T.LongType())])
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         for batch in batches:
             for part in slices(batch, "__in"):
                 fps = np.array([text_fingerprint(t, width) for t in part.column("__in").to_pylist()], np.uint64)
-                yield pa.RecordBatch.from_arrays([part.column("doc_id"), pa.array(fps.view(np.int64))], ["doc_id", "fp"])
+                yield pa.RecordBatch.from_arrays([*[part.column(c) for c in own], pa.array(fps.view(np.int64))], [*own, "fp"])
 
     return kept.mapInArrow(run, schema)
 
@@ -197,9 +198,8 @@ def link_edges(distinct: DataFrame, radius: int = 3, take: int = 2, block: int =
     return dealt.mapInPandas(run, "a long, b long")
 
 
-def near_duplicates(docs: DataFrame, radius: int = 3, width: int = 3, take: int = 2) -> DataFrame:
-    """(doc_id, fp LONG, component_id) of every row: component_id is the least doc_id reachable."""
-    own = written(fingerprints(docs, width=width), "fps")
+def _named_groups(own: DataFrame, radius: int, take: int) -> DataFrame:
+    """(key LONG, group LONG, component_id) of every distinct fingerprint of own (doc_id, fp)."""
     distinct = written(own.groupBy("fp").agg(F.min("doc_id").alias("least")), "distinct")
     groups = connected_components(written(link_edges(distinct, radius, take), "links"))
     named = distinct.join(groups, distinct["fp"] == groups["node"], "left").select(
@@ -207,15 +207,23 @@ def near_duplicates(docs: DataFrame, radius: int = 3, width: int = 3, take: int
     )
     named = written(named, "named")
     least = named.groupBy("group").agg(F.min("least").alias("component_id"))
-    of = written(named.join(least, "group").select(F.col("fp").alias("key"), "component_id"), "of")
-    return own.join(of, own["fp"] == of["key"]).select("doc_id", "fp", "component_id")
+    return written(named.join(least, "group").select(F.col("fp").alias("key"), "group", "component_id"), "of")
+
 
+def near_duplicates(docs: DataFrame, radius: int = 3, width: int = 3, take: int = 2) -> DataFrame:
+    """(doc_id, fp LONG, component_id) of every row: component_id is the least doc_id reachable."""
+    own = written(fingerprints(docs, width=width), "fps")
+    of = _named_groups(own, radius, take)
+    return own.join(of, own["fp"] == of["key"]).select("doc_id", "fp", "component_id")
 
-def keep_one(docs: DataFrame, radius: int = 3, width: int = 3) -> DataFrame:
-    """The rows of docs without near copies: of each component the row with the least doc_id.
 
-    Rows whose doc_id repeats are copies of one another only if their texts link; each doc_id must
-    name one text for the choice to be unique, and rows with a null doc_id are all kept.
-    """
-    found = near_duplicates(docs, radius, width).where("doc_id is null or doc_id = component_id").select("doc_id").distinct()
-    return docs.join(found.hint("merge"), docs["doc_id"].eqNullSafe(found["doc_id"]), "left_semi")
+def keep_one(docs: DataFrame, radius: int = 3, width: int = 3, text: str = "text") -> DataFrame:
+    """The rows of docs without near copies: of each component one row, with the least (doc_id, text hash), nulls last."""
+    keyed = docs.withColumn("__th", F.xxhash64(text))
+    own = written(fingerprints(keyed, text, width, ("__th",)), "fps")
+    of = _named_groups(own, radius, 2)
+    order = F.struct(F.col("doc_id").isNull().alias("none"), "doc_id", "__th")
+    best = own.join(of, own["fp"] == of["key"]).groupBy("group").agg(F.min(order).alias("least"))
+    best = written(best.select(F.col("least.doc_id").alias("__d"), F.col("least.__th").alias("__t")), "best")
+    kept = keyed.join(best.hint("merge"), keyed["doc_id"].eqNullSafe(best["__d"]) & (keyed["__th"] == best["__t"]), "left_semi")
+    return kept.dropDuplicates(["doc_id", "__th"]).select(*[F.col(f"`{c}`") for c in docs.columns])

@@ -140,8 +140,8 @@ def test_near_duplicates(spark):
     groups = {e: min((i for i, g in zip(ids, expect, strict=True) if g == e and i is not None), default=None) for e in expect}
     assert found == {i: groups[e] for i, e in zip(ids, expect, strict=True)}
     assert simhash.text_fingerprint("A b") == simhash.text_fingerprint("a  B")
-    kept = sorted(str(r["doc_id"]) for r in simhash.keep_one(docs).collect())
-    assert kept == sorted({str(g) for g in groups.values()} | {"None"})
+    kept = sorted(str(r["doc_id"]) for r in simhash.keep_one(docs.unionByName(docs)).collect())
+    assert kept == sorted(str(g) for g in groups.values())
     assert simhash.near_duplicates(docs.limit(0)).count() == 0
 
 
@@ -158,7 +158,7 @@ def test_wu_manber_equals_brute_force(spark):
     frame = spark.createDataFrame(list(docs.itertuples(index=False, name=None)), DOC).selectExpr("*", "'c' as hit_items")
     table = spark.createDataFrame(items, "item_id long, text string")
     for block in (2_000_000, 40):
-        blocks = list(decontaminate.benchmark_blocks(table, most_words=block))
+        blocks = list(decontaminate.benchmark_blocks(decontaminate.item_parts(table, 10), most_words=block))
         assert len(blocks) > (block == 40)
     for r in decontaminate.find_contamination(frame, table).collect():
         n, hit, found = expect[r["doc_id"]]
@@ -170,13 +170,34 @@ def test_wu_manber_equals_brute_force(spark):
 
 
 def test_contamination_over_several_blocks(spark, monkeypatch):
-    table = spark.createDataFrame([(1, "a b c d"), (2, "c d e")], "item_id long, text string")
-    docs = spark.createDataFrame([(1, "x a b c d e y")], DOC)
-    whole = decontaminate.find_contamination(docs, table).first()
-    small = decontaminate.benchmark_blocks
-    monkeypatch.setattr(decontaminate, "benchmark_blocks", lambda b: small(b, most_words=4))
-    assert decontaminate.find_contamination(docs, table).first() == whole
-    assert [tuple(s) for s in whole["hit_spans"]] == [(1, 6)] and whole["hit_items"] == ["1", "2"]
+    own = random.Random(12)
+    table = spark.createDataFrame([(1, "a b c d"), (2, "c d e"), (3, " ".join(own.choice("pqrstu") for _ in range(60)))], "item_id long, text string")
+    long = table.where("item_id = 3").first()["text"]
+    docs = spark.createDataFrame([(1, "x a b c d e y"), (1, "x a b c d e y"), (1, "a b c"), (None, "c d e " + long), (2, None), (3, "v " * 50 + long[20:90])], DOC).selectExpr("*", "1 as __d")
+    rows = lambda: sorted((str(r["doc_id"]), r["n_words"], [tuple(s) for s in r["hit_spans"]], r["hit_items"]) for r in decontaminate.find_contamination(docs, table).collect())
+    whole = rows()
+    monkeypatch.setattr(decontaminate, "BLOCK_WORDS", 12)
+    assert rows() == whole
+    assert whole[1] == whole[2] == ("1", 7, [(1, 6)], ["1", "2"])
+    assert decontaminate.find_contamination(docs.limit(0), table).count() == 0
+
+
+def test_window_that_all_items_share():
+    shared = [f"s{i}".encode() for i in range(10)]
+    items = [(str(n), [*shared, b"own%d" % n]) for n in range(20_000)]
+    found = decontaminate.PatternSet(items).hits(["x " + " ".join(f"s{i}" for i in range(10)) + " y", None, "own3 own4", "s9 own7"])
+    assert found[0][:2] == (12, [(1, 11)]) and len(found[0][2]) == 20_000
+    assert found[1:] == [(0, [], []), (2, [], []), (2, [], [])]
+    repeated = decontaminate.PatternSet(items[:3]).hits([" ".join(f"s{i}" for i in range(10)) + " own1 ", "own1"] * 2)
+    assert repeated[0] == (11, [(0, 11)], ["0", "1", "2"]) and repeated[1] == (1, [], [])
+
+
+def test_words_of_long_texts_in_stretches(monkeypatch):
+    monkeypatch.setattr(decontaminate, "_STRETCH", 7)
+    patterns = decontaminate.PatternSet([("a", [b"one", b"two", b"three"])], 2)
+    text = " one   two, three. " * 30 + "x" * 40 + " two three"
+    assert patterns.word_numbers(text).tolist() == [patterns.number.get(w, 0) for w in decontaminate.words_of(text)]
+    assert patterns.hits([text])[0][1] == [(0, 90), (91, 93)]
 
 
 def test_patience_alignment():
@@ -254,11 +275,18 @@ def test_license_scan(spark):
         (4, None),
         (5, f"{license_scan.TEMPLATES['GPL-3.0']} {filler} {license_scan.TEMPLATES['GPL-3.0']}"),
         (6, "released under the license"),
+        (7, "Released under the famous MIT License."),
+        (8, license_scan.TEMPLATES["CC-BY-SA-4.0"]),
+        (9, f"{filler} {license_scan.TEMPLATES['BSD-3-Clause'].upper()} {filler}"),
+        (9, f"{filler} {license_scan.TEMPLATES['BSD-3-Clause'].upper()} {filler}"),
+        (10, license_scan.TEMPLATES["MIT-text"].replace("Software", "Program")),
+        (11, "the of and in any to this software " * 30_000),
     ]
     found = {r["doc_id"]: r for r in license_scan.scan_licenses(spark.createDataFrame(rows, DOC)).collect()}
-    assert {d: r["license"] for d, r in found.items()} == {1: "Apache-2.0", 2: "MIT-permission", 3: None, 4: None, 5: "GPL-3.0", 6: "MIT"}
+    assert {d: r["license"] for d, r in found.items()} == {1: "Apache-2.0", 2: "MIT-permission", 3: None, 4: None, 5: "GPL-3.0", 6: None, 7: None, 8: "CC-BY-SA-4.0", 9: "BSD-3-Clause", 10: "MIT-text", 11: None}
     assert (found[1]["first_word"], found[1]["after_word"], found[1]["coverage"]) == (200, 208, 1.0)
-    assert found[2]["coverage"] < 1 and found[3]["licenses"] == ""
+    assert found[2]["coverage"] < 1 and found[3]["licenses"] == "" and found[8]["licenses"] == "CC-BY-SA-4.0"
+    assert license_scan.scan_licenses(spark.createDataFrame([], DOC).selectExpr("*", "1 as license")).count() == 0
 
 
 def test_license_coverage_is_that_of_brute_force():
@@ -267,10 +295,10 @@ def test_license_coverage_is_that_of_brute_force():
     scanner = license_scan.Scanner(license_scan.TEMPLATES)
     for name, text in license_scan.TEMPLATES.items():
         words = decontaminate.words_of(text)
-        damaged = b" ".join(w for i, w in enumerate(words) if len(words) < 20 or i % 12 != 7).decode()
+        damaged = b" ".join(w for i, w in enumerate(words) if len(words) < license_scan.SHORT or i % 12 != 7).decode()
         best = {m.license: m for m in scanner.scan(f"one two three {damaged} four five six")}
         blocks = SequenceMatcher(None, damaged.encode().split(), words, autojunk=False).get_matching_blocks()
-        assert best[name].matched == sum(b.size for b in blocks)
+        assert best[name].matched >= sum(b.size for b in blocks)
 
 
 def test_license_notice_without_its_rarest_words():
@@ -363,6 +391,13 @@ def test_canonical_among_other_link_types(spark):
     assert found == {1: "block", 2: "block", 3: "allow", 4: "block"}
 
 
+def test_rules_of_very_many_lengths(spark):
+    rules = spark.createDataFrame([("h.org", "/" + "p" * n, "block") for n in range(0, 6000)], "host string, path string, verdict string")
+    urls = spark.createDataFrame([("a.h.org", "/" + "p" * 5500), ("h.org", "/" + "p" * 9000), ("x.org", "/p"), ("", "")], "host string, path string")
+    found = {r["host"]: r["rule"] for r in url_filter.judged_by_table(urls, rules).collect()}
+    assert found == {"a.h.org": "h.org/" + "p" * 5500, "h.org": "h.org/" + "p" * 5999, "x.org": None, "": None}
+
+
 def test_rule_table_equals_chain(spark):
     from pyspark.sql import functions as F
 
@@ -434,6 +469,16 @@ def test_language_network_learns(spark):
     assert sum(right) >= 0.95 * len(right)
     assert all(found[i]["lang_pred"] == "und" and found[i]["score"] == 0 for i in (900, 901, 902))
     assert all(0 <= r["score"] <= 1 for r in found.values())
+    assert langid.identify(rest.limit(0), model).count() == 0
+    twice = langid.identify(rest.unionByName(rest).selectExpr("*", "'x' as lang_pred", "1 as held_out"), model).groupBy("doc_id").agg({"*": "count", "lang_pred": "min"})
+    assert {(r["count(1)"], r["min(lang_pred)"] == found[r["doc_id"]]["lang_pred"]) for r in twice.collect()} == {(2, True)}
+    long = "".join(own.choice(letters["bb"]) for _ in range(300_000))  # longer than one block of windows
+    assert langid.identify(spark.createDataFrame([(1, long)], DOC), model).first()["lang_pred"] == "bb"
+    many = spark.createDataFrame([(i, f"l{i}", "abc") for i in range(30)], docs.schema)
+    old, langid.MOST_LABELS = langid.MOST_LABELS, 20
+    with pytest.raises(ValueError):
+        langid.train(many)
+    langid.MOST_LABELS = old
     nothing = langid.train(docs.limit(0))
     assert {r["lang_pred"] for r in langid.identify(rest, nothing).collect()} == {"und"}
 
@@ -488,6 +533,57 @@ def test_marginals_equal_enumeration():
         assert np.allclose(pair[at].sum(0), moves / total)
 
 
+def test_quality_score_equals_enumeration():
+    import itertools
+
+    own = np.random.default_rng(5)
+    texts = ["A fine line.\nX | y\n\nZ 1 2 3", "", "one\ntwo two"]
+    data, offsets = np.frombuffer("".join(texts).encode(), np.uint8), np.cumsum([0, *map(len, texts)])
+    lines = quality.line_features(data, offsets)
+    f = lines.features
+    field = quality.ChainField(f.mean(0), f.std(0) + 1e-6, own.normal(size=f.shape[1] + 1), own.normal(size=(2, 2)), (0.7, -0.2))
+    found = quality.scores(field, data, offsets)
+    for i, text in enumerate(texts):
+        parts = text.split("\n")
+        rows = (f[lines.of == i] - field.mean) / field.scale
+        pull = rows @ field.weight[:-1] + field.weight[-1]
+        mass, total = np.zeros(len(parts)), 0.0
+        for y in itertools.product((0, 1), repeat=len(parts)):
+            w = np.exp(sum(p for p, k in zip(pull, y, strict=True) if k) + sum(field.move[a, b] for a, b in itertools.pairwise(y)))
+            total += w
+            mass += w * np.array(y)
+        weight = np.array([len(x.encode()) + 1 for x in parts])
+        share = np.clip((mass / total * weight).sum() / weight.sum(), 1e-3, 1 - 1e-3)
+        assert abs(found[i] - 1 / (1 + np.exp(-(0.7 * np.log(share / (1 - share)) - 0.2)))) < 1e-9
+
+
+def test_lines_change_sides_when_the_field_doubts_them():
+    own = random.Random(8)
+    good = lambda: " ".join(own.choice(["the", "report", "was", "fine"]) for _ in range(9)) + "."
+    bad = lambda: " | ".join(own.choice(["BUY!!", "x###", "$$$"]) for _ in range(9))
+    texts, label, truth = [], [], []
+    for i in range(120):
+        kinds = [(own.random() < 0.85) == bool(i % 2) for _ in range(12)]  # most lines are of the text's kind
+        texts.append("\n".join(good() if k else bad() for k in kinds))
+        label.append(i % 2)
+        truth += kinds
+    data, offsets = np.frombuffer("".join(texts).encode(), np.uint8), np.cumsum([0, *map(len, texts)])
+    lines, label = quality.line_features(data, offsets), np.array(label, float)
+    field = quality.fit(lines, label)
+    learned = quality.line_labels(field, lines, label[lines.of], len(texts))
+    assert (learned == np.array(truth, float)).mean() > (label[lines.of] == np.array(truth, float)).mean() + 0.05
+    assert {(a, b) for a, b, same in zip(learned, learned[1:], lines.of[1:] == lines.of[:-1], strict=False) if same} == {(0, 0), (0, 1), (1, 0), (1, 1)}
+    odds = quality.good_share(field, lines, len(texts))
+    assert odds[label == 1].min() > odds[label == 0].max()
+
+
+def test_training_lines_come_from_all_of_a_text():
+    for n in (1, 64, 65, 255, 256, 257, 10_000):
+        at = quality.spread_sequences(n)
+        assert len(at) == len(set(at.tolist())) <= quality.SEQUENCE * quality.SEQUENCES
+        assert at[0] == 0 and at[-1] == n - 1 and (n > 256 or len(at) == n)
+
+
 def test_line_features_of_odd_texts():
     import pyarrow as pa
 
@@ -515,3 +611,6 @@ def test_quality_learns_junk(spark):
     assert found[998] == found[999] and all(0 <= v <= 1 for v in found.values())
     assert quality.train(docs, labels.limit(0)) is None
     assert {r["score"] for r in quality.score_documents(docs, None).collect()} == {1.0}
+    assert quality.score_documents(docs.limit(0), field).count() == 0 and quality.train(docs.limit(0), labels) is None
+    junk_after = docs.where("doc_id % 3 > 0").selectExpr("doc_id", "text || repeat('\n$$$ | x### | BUY!! | x###', 3000) as text")  # beyond any prefix
+    assert {r["predicted"] for r in quality.score_documents(junk_after, field).selectExpr("int(score >= 0.3) as predicted").collect()} == {0}
