@@ -23,43 +23,69 @@ def adjacency(n: int, edges: list[tuple[int, int]]) -> list[int]:
     return out
 
 
-def maximum_clique(near: list[int], alive: int, budget: int = 200_000) -> tuple[list[int], bool]:
-    """(the maximum clique that is least as a sorted list, whether that is proven).
+def maximum_clique(near: list[int], alive: int) -> list[int]:
+    """The maximum clique that is least as a sorted list.
 
-    Depth-first in ascending order. A branch ends when even one vertex from each colour class of a
-    greedy colouring could not beat the best; an equal size never replaces what was found before.
+    Its size comes from branch and bound; then the least vertex that still leads to that size is
+    taken, again and again. Exact for every graph; the time depends on how dense it is.
     """
     if all((near[v] | 1 << v) & alive == alive for v in bits(alive)):
-        return list(bits(alive)), True
-    best: list[int] = []
-    spent = 0
-    stack: list[tuple[list[int], int]] = [([], alive)]
-    while stack:
-        chosen, open_set = stack.pop()
-        if len(chosen) > len(best):
-            best = chosen
-        if not open_set or len(chosen) + min(open_set.bit_count(), _colours(near, open_set)) <= len(best):
-            continue
-        spent += 1
-        if spent > budget:
-            return max(best, greedy_clique(near, alive), key=len), False
-        v = (open_set & -open_set).bit_length() - 1
-        stack.append((chosen, open_set & ~(1 << v)))  # without v, tried after all with v
-        stack.append(([*chosen, v], open_set & near[v]))
-    return best, True
+        return list(bits(alive))
+    size = clique_size(near, alive)
+    chosen: list[int] = []
+    open_set = alive
+    while len(chosen) < size:
+        for v in bits(open_set):
+            later = open_set & near[v] & ~((2 << v) - 1)
+            if len(chosen) + 1 == size or clique_size(near, later, size - len(chosen) - 1) >= size - len(chosen) - 1:
+                chosen.append(v)
+                open_set = later
+                break
+    return chosen
+
 
+def clique_size(near: list[int], alive: int, enough: int | None = None) -> int:
+    """Size of a largest clique; with `enough`, the search ends once one of that size is known to be or not to be.
 
-def _colours(near: list[int], open_set: int) -> int:
-    count = 0
+    Vertices are tried in descending order of their colour in a greedy colouring: a vertex of colour
+    c heads no clique of more than c members, so a branch ends as soon as that cannot beat the best.
+    """
+    best = 0 if enough is None else enough - 1
+    if not alive or enough == 0:
+        return 0
+    order, colour = _coloured(near, alive)
+    stack = [(alive, order, colour, 0)]
+    while stack:
+        open_set, order, colour, held = stack[-1]
+        if not order or held + colour[-1] <= best:
+            stack.pop()
+            continue
+        v = order.pop()
+        colour.pop()
+        stack[-1] = (open_set & ~(1 << v), order, colour, held)
+        if held + 1 > best:
+            best = held + 1
+            if best == enough:
+                return best
+        if inside := open_set & near[v]:
+            stack.append((inside, *_coloured(near, inside), held + 1))
+    return 0 if enough is not None else best
+
+
+def _coloured(near: list[int], open_set: int) -> tuple[list[int], list[int]]:
+    """(vertices, colours) in ascending order of colour; no two neighbours share one."""
+    order, colours, colour = [], [], 0
     while open_set:
-        count += 1
+        colour += 1
         free = open_set
         while free:
             low = free & -free
             v = low.bit_length() - 1
             open_set ^= low
             free &= ~(near[v] | low)
-    return count
+            order.append(v)
+            colours.append(colour)
+    return order, colours
 
 
 def greedy_clique(near: list[int], alive: int) -> list[int]:
@@ -73,12 +99,12 @@ def greedy_clique(near: list[int], alive: int) -> list[int]:
     return sorted(out)
 
 
-def clique_partition(n: int, edges: list[tuple[int, int]], exact: bool = True, budget: int = 200_000) -> list[tuple[list[int], bool]]:
-    """Remove a largest clique, again and again, until no vertex is left."""
+def clique_partition(n: int, edges: list[tuple[int, int]], exact: bool = True) -> list[list[int]]:
+    """Remove a largest clique (or, not exact, a greedily grown one), again and again, until no vertex is left."""
     near, alive, out = adjacency(n, edges), (1 << n) - 1, []
     while alive:
-        found, proven = maximum_clique(near, alive, budget) if exact else (greedy_clique(near, alive), False)
-        out.append((found, proven))
+        found = maximum_clique(near, alive) if exact else greedy_clique(near, alive)
+        out.append(found)
         for v in found:
             alive &= ~(1 << v)
     return out

@@ -2,8 +2,9 @@
 
 Methods that need a whole component at once run on one component in one Python worker; a maximum
 clique lies inside a component and what is chosen in one never depends on another, so the groups
-equal those of the global loop. A component beyond `exact_limit` vertices takes the greedy kernel
-and its groups say exact = false.
+equal those of the global loop, at every size of component. Where components are too large or too dense for an exact search, the
+greedy method, label propagation and plain components are the variants to choose, and none of them
+is chosen silently.
 """
 
 from __future__ import annotations
@@ -42,13 +43,18 @@ def by_component(edges: DataFrame, kernel: Callable[[list[int], list[tuple[int,
 _GROUPS = "desc_id long, group_id long, exact boolean"
 
 
-def clique_groups(desc: DataFrame, edges: DataFrame, exact_limit: int = 400, method: str = "exact", budget: int = 200_000) -> DataFrame:
-    """(desc_id, group_id, exact): repeated removal of a maximum clique; group_id is its least member."""
+def clique_groups(desc: DataFrame, edges: DataFrame, method: str = "exact") -> DataFrame:
+    """(desc_id, group_id, exact): repeated removal of a maximum clique; group_id is its least member.
+
+    method "greedy" grows each clique by degree instead; exact tells which of the two made a group.
+    """
+    if method not in ("exact", "greedy"):
+        raise ValueError(f"method is exact or greedy, not {method}")
+    exact = method == "exact"
 
     def kernel(names: list[int], links: list) -> pd.DataFrame:
-        exact = method == "exact" and len(names) <= exact_limit
-        parts = cliques.clique_partition(len(names), [(a, b) for a, b, _ in links], exact, budget)
-        rows = [(names[v], names[part[0]], proven) for part, proven in parts for v in part]
+        parts = cliques.clique_partition(len(names), [(a, b) for a, b, _ in links], exact)
+        rows = [(names[v], names[part[0]], exact) for part in parts for v in part]
         return pd.DataFrame(rows, columns=["desc_id", "group_id", "exact"])
 
     return _with_lone(desc, by_component(edges, kernel, _GROUPS))
@@ -85,7 +91,7 @@ def largest_clique_size(edges: DataFrame) -> DataFrame:
 
     def kernel(names: list[int], links: list) -> pd.DataFrame:
         near = cliques.adjacency(len(names), [(a, b) for a, b, _ in links])
-        size = len(cliques.maximum_clique(near, (1 << len(names)) - 1)[0])
+        size = cliques.clique_size(near, (1 << len(names)) - 1)
         return pd.DataFrame([(names[0], size)], columns=["component", "size"])
 
     return by_component(edges, kernel, "component long, size long")

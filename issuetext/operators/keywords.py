@@ -2,7 +2,7 @@
 
 from __future__ import annotations
 
-from pyspark.sql import DataFrame
+from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
 from issuetext.plans.cartridges import CLOSED_CLASS
@@ -22,6 +22,12 @@ def content_words(freq: DataFrame, lexicon: DataFrame | None = None) -> DataFram
     return freq.where(~F.col("word").isin(*CLOSED_CLASS))
 
 
+def read_lexicon(spark: SparkSession, path: str) -> DataFrame:
+    """(word, pos) of a tab-separated file of words and parts of speech; a word may have several."""
+    rows = spark.read.option("sep", "\t").schema("word string, pos string").csv(path)
+    return rows.where("word is not null and pos is not null").select(F.lower(F.trim("word")).alias("word"), F.lower(F.trim("pos")).alias("pos")).distinct()
+
+
 def tfidf(desc: DataFrame) -> DataFrame:
     """(word, freq DOUBLE): occurrences times ln(descriptions / descriptions with the word)."""
     n = desc.agg(F.count(F.lit(1)).alias("n_all"))

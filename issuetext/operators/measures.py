@@ -22,8 +22,7 @@ def majority(issues: DataFrame, key: str = "group_key") -> DataFrame:
 
 def by_words(issues: DataFrame, stems: DataFrame | None = None) -> DataFrame:
     """issues + right: every word of the truth occurs in the issue, after stems (word, stem) on both sides."""
-    rows = issues.select("ticket_id", F.coalesce("issue", F.lit("")).alias("i"), "truth").distinct()
-    pairs = rows.select("i", "truth").distinct()
+    pairs = issues.select(F.coalesce("issue", F.lit("")).alias("i"), "truth").distinct()
     words = pairs.select("i", "truth", F.explode(F.split("truth", "#")).alias("t"))
     have = pairs.select("i", F.explode(F.split("i", " ")).alias("w")).distinct()
     if stems is not None:
@@ -36,14 +35,14 @@ def by_words(issues: DataFrame, stems: DataFrame | None = None) -> DataFrame:
     return out.withColumn("right", F.coalesce("right", F.lit(False)) & F.col("issue").isNotNull())
 
 
-def evaluate(judged: DataFrame) -> DataFrame:
-    """(n, covered, right, coverage, accuracy_all, accuracy_covered) of issues with a right column."""
-    covered = F.col("issue").isNotNull()
-    rows = judged.agg(
-        F.count(F.lit(1)).alias("n"),
-        F.count_if(covered).alias("covered"),
-        F.count_if(covered & F.col("right")).alias("right"),
-    )
+def evaluate(judged: DataFrame, weight: str | None = None) -> DataFrame:
+    """(n, covered, right, coverage, accuracy_all, accuracy_covered) of issues with a right column.
+
+    weight names a column of how many tickets a row stands for; without it a row is a ticket.
+    """
+    covered, each = F.col("issue").isNotNull(), F.col(weight) if weight else F.lit(1)
+    total = lambda kept: F.coalesce(F.sum(F.when(kept, each)), F.lit(0)).cast("long")
+    rows = judged.agg(total(F.lit(True)).alias("n"), total(covered).alias("covered"), total(covered & F.col("right")).alias("right"))
     n, c, r = F.col("n"), F.col("covered"), F.col("right")
     return rows.select("n", "covered", "right", share(c, n).alias("coverage"), share(r, n).alias("accuracy_all"), share(r, c).alias("accuracy_covered"))
 

@@ -38,21 +38,28 @@ def extend(state: DataFrame, pools: DataFrame, min_support: int = 3, min_ratio:
     return state.join(grown, ["desc_id", "gram"], "left").select("desc_id", F.coalesce("next", "gram").alias("gram"), F.col("next").isNotNull().alias("grown"))
 
 
-def build_ngrams(desc: DataFrame, tags: DataFrame, max_n: int = 4, min_support: int = 3, min_ratio: float = 0.0, cut: bool = True) -> DataFrame:
-    """(desc_id, gram): final grams of 1 to max_n words; seeds that reach the same gram are one.
+def ngram_levels(desc: DataFrame, tags: DataFrame, max_n: int = 4, min_support: int = 3, min_ratio: float = 0.0, cut: bool = True) -> dict[int, DataFrame]:
+    """For every longest length n up to max_n the (desc_id, gram) that build_ngrams() gives, from one growth.
 
-    With cut, every level is written, so the plan does not grow with max_n.
+    What is grown to n words is the first n - 1 steps of any longer growth. With cut, every level is
+    written, so the plan does not grow with max_n.
     """
     keep = (lambda df, name: written(df, name)) if cut else (lambda df, name: df)
     pools = keep(content_sets(desc), "pools")
     state = keep(seed(tags).distinct(), "level1")
-    done: DataFrame | None = None
+    out, done = {1: state}, None
     for level in range(2, max_n + 1):
         step = keep(extend(state, pools, min_support, min_ratio), f"level{level}")
         final = step.where("not grown").select("desc_id", "gram")
         done = final if done is None else done.unionByName(final)
         state = step.where("grown").select("desc_id", "gram").distinct()
-    return (state if done is None else done.unionByName(state)).distinct()
+        out[level] = done.unionByName(state).distinct()
+    return out
+
+
+def build_ngrams(desc: DataFrame, tags: DataFrame, max_n: int = 4, min_support: int = 3, min_ratio: float = 0.0, cut: bool = True) -> DataFrame:
+    """(desc_id, gram): final grams of 1 to max_n words; seeds that reach the same gram are one."""
+    return ngram_levels(desc, tags, max_n, min_support, min_ratio, cut)[max_n]
 
 
 def contiguous_ngrams(desc: DataFrame, keywords: DataFrame, max_n: int = 4) -> DataFrame:

@@ -6,7 +6,7 @@ Every lever is a map over the vocabulary; the maps are composed there, and texts
 from __future__ import annotations
 
 import pandas as pd
-from pyspark.sql import DataFrame
+from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import Window as W
 from pyspark.sql import functions as F
 from pyspark.sql import types as T
@@ -76,6 +76,13 @@ def spell_map_cross(vocab: DataFrame, known: DataFrame, max_edit: int = 2, short
     return best.where("rn = 1").select("word", F.col("right").alias("fixed"))
 
 
+def read_synonyms(spark: SparkSession, path: str) -> DataFrame:
+    """(word, other) of a lexical database file: each line a set of synonyms, separated by tabs, its first the head."""
+    sets = spark.read.text(path).select(F.filter(F.transform(F.split(F.lower("value"), "\t"), lambda w: F.trim(w)), lambda w: w != "").alias("s"))
+    rows = sets.where(F.size("s") > 1).select(F.element_at("s", 1).alias("other"), F.explode(F.slice("s", 2, F.size("s"))).alias("word"))
+    return rows.where("word <> other").select("word", "other").distinct()
+
+
 def synonym_map(pairs: DataFrame, vocab: DataFrame) -> DataFrame:
     """(word, canonical): synonym sets are components of the pairs (word, other); the most frequent member names its set."""
     sets = connected_components(pairs, "word", "other")

@@ -89,12 +89,26 @@ def text_id(clean: Column) -> Column:
     return F.conv(F.substring(F.md5(clean), 1, 15), 16, 10).cast("long")
 
 
-def distinct_descriptions(prepared: DataFrame) -> DataFrame:
-    """(desc_id, clean, words, n_tickets) of non-empty cleaned descriptions: one shuffle, collapsed map-side."""
-    counts = prepared.where("clean <> ''").groupBy("clean").agg(F.count(F.lit(1)).alias("n_tickets"))
+def distinct_descriptions(prepared: DataFrame, tickets: str | None = None) -> DataFrame:
+    """(desc_id, clean, words, n_tickets) of non-empty cleaned descriptions: one shuffle, collapsed map-side.
+
+    tickets names a column of how many tickets a row stands for; without it a row is a ticket.
+    """
+    number = F.sum(tickets) if tickets else F.count(F.lit(1))
+    counts = prepared.where("clean <> ''").groupBy("clean").agg(number.alias("n_tickets"))
     return counts.select(text_id(F.col("clean")).alias("desc_id"), "clean", F.split("clean", " ").alias("words"), "n_tickets")
 
 
+def check_ids(desc: DataFrame) -> None:
+    """Raise an error if two cleaned descriptions share a desc_id: 60 bits may collide, and every join is on them.
+
+    One aggregation over ids alone; desc should be a written table.
+    """
+    twice = desc.groupBy("desc_id").count().where("count > 1").limit(1).collect()
+    if twice:
+        raise ValueError(f"two cleaned descriptions share the id {twice[0]['desc_id']}")
+
+
 def uninformative(prepared: DataFrame) -> DataFrame:
     """Tickets with nothing left after cleaning."""
     return prepared.where("n_words = 0")

@@ -7,6 +7,8 @@ from fractions import Fraction
 from pyspark.sql import Column, DataFrame
 from pyspark.sql import functions as F
 
+from issuetext.plans.storage import written
+
 MEASURES = ("dice", "jaccard", "overlap", "cosine")
 
 
@@ -54,38 +56,44 @@ def token_ranks(desc: DataFrame) -> DataFrame:
     return desc.select(F.explode(F.array_distinct("words")).alias("word")).groupBy("word").agg(F.count(F.lit(1)).alias("df"))
 
 
-def dice_join(desc: DataFrame, threshold: float, salt: int = 1) -> DataFrame:
+#: Rows of one prefix word that a task compares at most, where salts are chosen from the words' frequencies.
+HOT = 20_000
+
+
+def dice_join(desc: DataFrame, threshold: float, hot: int = HOT) -> DataFrame:
     """(a, b, common, dice) of all pairs with Dice >= threshold, without loss.
 
     Words are ordered rarest first. Two sets of sizes x and y with Dice >= t share at least
     ceil(x t / (2 - t)) words, so they share one among the first x - that + 1 of each: only
-    prefixes join, sizes are filtered, and the pair is verified where its first common prefix word
-    is, so no pair repeats. The comparison is in integers. salt > 1 splits hot prefix words: one
-    side is dealt over the salts, the other repeated.
+    prefixes join. What joins is thin: ids, sizes and places. Sizes are filtered, and so is what the
+    words after the shared place could still add up to; distinct pairs then fetch their sets and are
+    verified in integers. A prefix word of more than `hot` descriptions is dealt over as many salts as
+    its frequency asks for: one side is dealt, the other repeated.
     """
     t = Fraction(str(threshold))
     num, den = t.numerator, t.denominator
-    ranked = desc.select("desc_id", F.explode(F.array_distinct("words")).alias("word")).join(token_ranks(desc), "word")
+    ranks = token_ranks(desc)
+    ranked = desc.select("desc_id", F.explode(F.array_distinct("words")).alias("word")).join(ranks, "word")
     ordered = ranked.groupBy("desc_id").agg(F.array_sort(F.collect_list(F.struct("df", "word"))).alias("s"))
-    ordered = ordered.withColumn("n", F.size("s").cast("long"))
+    ordered = written(ordered.select("desc_id", F.size("s").cast("long").alias("n"), "s"), "ordered")
     keep = F.expr(f"cast(n - ceil(n * {num} / ({2 * den} - {num})) + 1 as int)")
-    prefix = ordered.withColumn("p", F.slice("s", 1, F.least(keep, F.size("s"))))
-    side = lambda i, d, n, s, p: prefix.select(F.col("desc_id").alias(d), F.col("n").alias(n), F.col("s").alias(s), F.col("p").alias(p), F.explode("p").alias("key"))
-    left, right = side(0, "a", "x", "sa", "pa"), side(1, "b", "y", "sb", "pb")
-    on = ["key"]
-    if salt > 1:
-        left = left.withColumn("salt", F.pmod(F.xxhash64("a"), salt).cast("int"))
-        right = right.withColumn("salt", F.explode(F.sequence(F.lit(0), F.lit(salt - 1))))
-        on = ["key", "salt"]
-    near = left.join(right, on).where(
-        (F.col("a") < F.col("b"))
-        & (F.col("x") * num <= F.col("y") * (2 * den - num))
-        & (F.col("y") * num <= F.col("x") * (2 * den - num))
-        & (F.element_at(F.array_intersect("pa", "pb"), 1) == F.col("key"))
+    prefix = ordered.select("desc_id", "n", F.posexplode(F.slice("s", 1, F.least(keep, F.size("s")))).alias("at", "w"))
+    prefix = prefix.select("desc_id", "n", "at", F.col("w.word").alias("key"), F.greatest(F.lit(1), F.ceil(F.col("w.df") / hot)).cast("int").alias("salts"))
+    left = prefix.select(F.col("desc_id").alias("a"), F.col("n").alias("x"), F.col("at").alias("i"), "key", F.pmod(F.xxhash64("desc_id"), F.col("salts")).cast("int").alias("salt"))
+    right = prefix.select(F.col("desc_id").alias("b"), F.col("n").alias("y"), F.col("at").alias("j"), "key", F.explode(F.sequence(F.lit(0), F.col("salts") - 1)).alias("salt"))
+    x, y = F.col("x"), F.col("y")
+    # at a pair's first shared word this bounds what it shares; a later shared word only repeats the pair
+    possible = F.least(x - F.col("i"), y - F.col("j"))
+    near = left.join(right, ["key", "salt"]).where(
+        (F.col("a") < F.col("b")) & (x * num <= y * (2 * den - num)) & (y * num <= x * (2 * den - num)) & (2 * den * possible >= num * (x + y))
     )
+    pairs = near.select("a", "b").distinct()
+    sets = ordered.select("desc_id", "n", F.transform("s", lambda w: w["word"]).alias("set"))
+    both = pairs.join(sets.select(F.col("desc_id").alias("a"), F.col("n").alias("x"), F.col("set").alias("sa")), "a")
+    both = both.join(sets.select(F.col("desc_id").alias("b"), F.col("n").alias("y"), F.col("set").alias("sb")), "b")
     common = F.size(F.array_intersect("sa", "sb")).cast("long")
-    near = near.select("a", "b", "x", "y", common.alias("common")).where(2 * F.col("common") * den >= num * (F.col("x") + F.col("y")))
-    return near.select("a", "b", "common", measure(F.col("common"), F.col("x"), F.col("y")).alias("dice"))
+    both = both.select("a", "b", "x", "y", common.alias("common")).where(2 * F.col("common") * den >= num * (F.col("x") + F.col("y")))
+    return both.select("a", "b", "common", measure(F.col("common"), F.col("x"), F.col("y")).alias("dice"))
 
 
 def threshold_edges(pairs: DataFrame, threshold: float, inclusive: bool = True, name: str = "dice") -> DataFrame:

@@ -42,8 +42,27 @@ class Frames:
     def dictionary(self, name: str) -> DataFrame:
         return self._once("dictionary", name, make=lambda: written(prepare.dictionary_from(self.feed(name), PROSE_LEAST), f"{name}-dictionary"))
 
+    def kept(self, name: str) -> DataFrame:
+        """What prepared tickets are read for again and again, cleaned once."""
+        return self._once("kept", name, make=lambda: written(self.prep(name).select(*pipeline.KEPT), f"{name}-kept"))
+
+    def counted(self, name: str) -> DataFrame:
+        """Equal prepared tickets as one row with their number."""
+        return self._once("counted", name, make=lambda: written(pipeline.counted(self.kept(name)), f"{name}-counted"))
+
     def desc(self, name: str) -> DataFrame:
-        return self._once("desc", name, make=lambda: written(prepare.distinct_descriptions(self.prep(name)), f"{name}-desc"))
+        def make() -> DataFrame:
+            source = self._made.get(("counted", name))
+            if source is None:
+                source = self._made.get(("kept", name), self.prep(name))
+                found = prepare.distinct_descriptions(source)
+            else:
+                found = prepare.distinct_descriptions(source, "tickets")
+            out = written(found, f"{name}-desc")
+            prepare.check_ids(out)
+            return out
+
+        return self._once("desc", name, make=make)
 
     def catalog(self, name: str) -> DataFrame:
         return catalog_frame(self.spark, CARTRIDGES[name].catalog)
@@ -109,14 +128,22 @@ class Frames:
     def gram_issues(self, name: str = "req", max_n: int = 4, feed: str = "request") -> DataFrame:
         """Tickets of a request feed through levers and n-grams alone."""
 
-        def make() -> DataFrame:
-            issues = pipeline.ngram_issues(self.working(name), self.grams(name, max_n))
-            texts = self.normalized(feed) if name in ("req", "noisy") else self.desc(feed)
-            back = texts.select(F.col("desc_id").alias("old"), prepare.text_id(F.col("clean")).alias("desc_id")).join(issues, "desc_id")
-            return pipeline.attach(self.prep(feed), back.select(F.col("old").alias("desc_id"), "issue", "route", "group_key"))
-
+        make = lambda: pipeline.attach(self.kept(feed), self.gram_routes(name, max_n, feed))
         return self._once("gram-issues", name, max_n, feed, make=lambda: written(make(), "gram-issues"))
 
+    def gram_routes(self, name: str, max_n: int, feed: str) -> DataFrame:
+        """Issues of a feed's descriptions from n-grams over their normalised forms."""
+        self.kept(feed)
+        issues = pipeline.ngram_issues(self.working(name), self.grams(name, max_n))
+        texts = self.normalized(feed) if name in ("req", "noisy") else self.desc(feed)
+        back = texts.select(F.col("desc_id").alias("old"), prepare.text_id(F.col("clean")).alias("desc_id")).join(issues, "desc_id")
+        return back.select(F.col("old").alias("desc_id"), "issue", "route", "group_key")
+
+    def gram_counts(self, name: str = "req", max_n: int = 4, feed: str = "request") -> DataFrame:
+        """The same issues over equal tickets as one row (tickets: how many), for measures."""
+        tickets = self.counted(feed)
+        return pipeline.attached(tickets, written(self.gram_routes(name, max_n, feed), "gram-routes"), ("kind", "tickets"))
+
     def ranks(self, name: str) -> DataFrame:
         return self._once("ranks", name, make=lambda: written(keywords.keyword_ranks(keywords.content_words(keywords.word_frequency(self.working(name)))), f"{name}-ranks"))
 
@@ -124,4 +151,6 @@ class Frames:
         return keywords.tag_keywords(self.working(name), self.ranks(name).where(f"rank <= {k}"))
 
     def grams(self, name: str, max_n: int = 4, min_support: int = 3) -> DataFrame:
-        return self._once("grams", name, max_n, min_support, make=lambda: written(ngrams.build_ngrams(self.working(name), self.tags(name), max_n, min_support), f"{name}-grams"))
+        """N-grams of up to max_n words; all lengths come from one growth to four words or more."""
+        levels = self._once("levels", name, max(4, max_n), min_support, make=lambda: ngrams.ngram_levels(self.working(name), self.tags(name), max(4, max_n), min_support))
+        return self._once("grams", name, max_n, min_support, make=lambda: written(levels[max_n], f"{name}-grams"))

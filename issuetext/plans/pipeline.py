@@ -35,19 +35,33 @@ def ngram_issues(desc: DataFrame, grams: DataFrame) -> DataFrame:
     return named.select("desc_id", F.col("label").alias("issue"), F.lit("ngram").alias("route"), F.col("gram").alias("group_key"))
 
 
+#: Columns of prepared tickets that issues are attached to.
+KEPT = ("ticket_id", "kind", "truth", "clean")
+
+
 def attach(prepared: DataFrame, routed: DataFrame) -> DataFrame:
     """(ticket_id, kind, issue, route, group_key, truth): issues of descriptions brought back to all tickets."""
-    keyed = prepared.select("ticket_id", "kind", "truth", F.when(F.col("clean") != "", prepare.text_id(F.col("clean"))).alias("desc_id"))
-    out = keyed.join(routed, "desc_id", "left")
-    return out.select("ticket_id", "kind", "issue", F.coalesce("route", F.lit("none")).alias("route"), "group_key", "truth")
+    return attached(prepared, routed, ("ticket_id", "kind")).select("ticket_id", "kind", "issue", "route", "group_key", "truth")
+
+
+def attached(prepared: DataFrame, routed: DataFrame, carried: tuple[str, ...]) -> DataFrame:
+    """carried + truth, issue, route, group_key of rows that have a cleaned description."""
+    keyed = prepared.select(*carried, "truth", F.when(F.col("clean") != "", prepare.text_id(F.col("clean"))).alias("desc_id"))
+    return keyed.join(routed, "desc_id", "left").withColumn("route", F.coalesce("route", F.lit("none"))).drop("desc_id")
+
+
+def counted(prepared: DataFrame) -> DataFrame:
+    """(kind, truth, clean, tickets): equal tickets as one row, for measures over many variants."""
+    return prepared.groupBy("kind", "truth", "clean").agg(F.count(F.lit(1)).alias("tickets"))
 
 
 @dataclass
 class Engine:
-    """Runs either path, or both by the kind of a ticket."""
+    """Runs either path, or both by the kind of a ticket; then other (default: the same) serves user tickets."""
 
     spark: SparkSession
     cartridge: Cartridge
+    other: Cartridge | None = None
 
     def prepare(self, tickets: DataFrame) -> DataFrame:
         return prepare.clean_descriptions(tickets, self.cartridge)
@@ -56,17 +70,18 @@ class Engine:
         return catalog_frame(self.spark, self.cartridge.catalog)
 
     def _start(self, tickets: DataFrame, stems: bool) -> tuple[DataFrame, DataFrame, DataFrame, DataFrame]:
-        ready = self.prepare(tickets)
+        ready = written(self.prepare(tickets).select(*KEPT), "prepared")
         desc = written(prepare.distinct_descriptions(ready), "desc")
+        prepare.check_ids(desc)
         stem = normalize.stem_map(normalize.vocabulary(desc).select("word").unionByName(catalog.catalog_terms(self.catalog()).select("word"))) if stems else None
         mapping = written(catalog.map_to_catalog(desc, self.catalog(), stem), "mapping")
         return ready, desc, mapping, written(catalog.unmapped(desc, mapping), "rest")
 
-    def system(self, tickets: DataFrame, threshold: float = 0.6, exact_limit: int = 400) -> DataFrame:
+    def system(self, tickets: DataFrame, threshold: float = 0.6) -> DataFrame:
         """Catalog, then cliques of the threshold graph."""
         ready, desc, mapping, rest = self._start(tickets, stems=False)
         edges = written(similarity.dice_join(rest, threshold), "edges")
-        groups = written(graph.clique_groups(rest, edges, exact_limit), "groups")
+        groups = written(graph.clique_groups(rest, edges), "groups")
         return attach(ready, catalog_issues(desc, mapping, self.catalog()).unionByName(clique_issues(rest, groups)))
 
     def user(self, tickets: DataFrame, k: int = 15, max_n: int = 4, min_support: int = 3, levers: tuple[str, ...] = normalize.LEVERS) -> DataFrame:
@@ -90,7 +105,8 @@ class Engine:
     def run(self, tickets: DataFrame, threshold: float = 0.6, k: int = 15, max_n: int = 4) -> DataFrame:
         """System tickets by cliques, all others by n-grams."""
         system = self.system(tickets.where("kind = 'system'"), threshold)
-        return system.unionByName(self.user(tickets.where("kind is null or kind <> 'system'"), k, max_n))
+        people = Engine(self.spark, self.other or self.cartridge)
+        return system.unionByName(people.user(tickets.where("kind is null or kind <> 'system'"), k, max_n))
 
 
 @dataclass

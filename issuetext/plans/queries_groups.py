@@ -10,6 +10,7 @@ from issuetext.plans import twins
 from issuetext.plans.cartridges import REQUEST
 from issuetext.plans.frames import Frames
 from issuetext.plans.registry import query
+from issuetext.sources.feeds import ACTIONS, ADJECTIVES, NOUNS
 
 _SYSTEM = 0.8
 
@@ -19,12 +20,12 @@ def _(f: Frames) -> DataFrame:
     return f.cliques("alert", _SYSTEM).select("desc_id", "group_id")
 
 
-@query("cluster_max_clique_low")
+@query("cluster_max_clique_low", "SELECT desc_id, group_id, true AS exact FROM alert_e2_groups")
 def _(f: Frames) -> DataFrame:
     return f.cliques("alert", 0.2)
 
 
-@query("cluster_greedy_clique")
+@query("cluster_greedy_clique", "SELECT desc_id, coalesce(group_id, desc_id) AS group_id, group_id IS NULL AS exact FROM alert_desc LEFT JOIN (SELECT * FROM greedy_groups WHERE desc_id IN (SELECT a FROM spread_ends)) USING (desc_id)")
 def _(f: Frames) -> DataFrame:
     return graph.clique_groups(f.desc("alert"), f.edges("alert", 0.6), method="greedy")
 
@@ -34,7 +35,7 @@ def _(f: Frames) -> DataFrame:
     return graph.component_groups(f.desc("alert"), f.edges("alert", _SYSTEM))
 
 
-@query("cluster_partition")
+@query("cluster_partition", "SELECT desc_id, group_id FROM spread_groups")
 def _(f: Frames) -> DataFrame:
     return graph.partition_groups(f.desc("alert"), f.edges("alert", 0.6))
 
@@ -44,12 +45,12 @@ def _(f: Frames) -> DataFrame:
     return graph.cut_groups(f.desc("alert"), f.edges("alert", _SYSTEM), 2.0)
 
 
-@query("cluster_maximal_cliques")
+@query("cluster_maximal_cliques", "SELECT array_to_string(list_sort(m), ',') AS clique, CAST(len(m) AS BIGINT) AS size FROM alert_e8_maximal WHERE len(m) > 1")
 def _(f: Frames) -> DataFrame:
     return graph.maximal_cliques(f.edges("alert", _SYSTEM))
 
 
-@query("cluster_largest_clique_size", "SELECT comp AS component, CAST(max(len(m)) AS BIGINT) AS size FROM alert_e8_comp_cliques GROUP BY comp HAVING max(len(m)) > 1")
+@query("cluster_largest_clique_size", "SELECT c.group_id AS component, CAST(max(len(m)) AS BIGINT) AS size FROM alert_e8_maximal q JOIN alert_e8_comp c ON c.desc_id = q.m[1] GROUP BY c.group_id HAVING max(len(m)) > 1")
 def _(f: Frames) -> DataFrame:
     return graph.largest_clique_size(f.edges("alert", _SYSTEM))
 
@@ -230,6 +231,16 @@ def _(f: Frames) -> DataFrame:
     return keywords.content_words(keywords.word_frequency(f.norm()))
 
 
+_LEXICON = [(w + end, "verb") for words in ACTIONS.values() for w in words for end in ("", "ed", "ing")]
+_LEXICON += [(w, "noun") for w in NOUNS] + [(w, "adjective") for w in ADJECTIVES] + [("please", "interjection"), ("the", "determiner")]
+
+
+@query("kw_pos_lexicon", f"SELECT word, freq FROM reqraw_freq WHERE word IN ({twins.quoted(sorted({w for w, pos in _LEXICON if pos in ('verb', 'noun', 'adjective')}))})")
+def _(f: Frames) -> DataFrame:
+    """Keywords by part of speech from a lexicon table."""
+    return keywords.content_words(keywords.word_frequency(f.desc("request")), f.spark.createDataFrame(_LEXICON, "word string, pos string"))
+
+
 @query("kw_top_k", "SELECT word, freq FROM req_rank WHERE rank <= 15")
 def _(f: Frames) -> DataFrame:
     return keywords.top_keywords(keywords.content_words(keywords.word_frequency(f.norm())))

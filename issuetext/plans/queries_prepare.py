@@ -274,7 +274,7 @@ def _(f: Frames) -> DataFrame:
 
 @query("sim_dice_join_salted", "SELECT a, b, common, round(dice, 6) AS dice FROM short_line_pairs WHERE 2 * common * 5 >= 2 * (x + y)")
 def _(f: Frames) -> DataFrame:
-    return similarity.dice_join(f.desc("short_line"), 0.4, salt=4).select("a", "b", "common", _six("dice"))
+    return similarity.dice_join(f.desc("short_line"), 0.4, hot=20).select("a", "b", "common", _six("dice"))
 
 
 @query("sim_jaccard_pairs", "SELECT a, b, common, round(common * 1.0 / (x + y - common), 6) AS jaccard FROM alert_pairs")

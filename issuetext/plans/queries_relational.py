@@ -8,11 +8,14 @@ from pyspark.sql import functions as F
 
 from issuetext.functions import columns, sqlapi
 from issuetext.operators import prepare
+from issuetext.operators.similarity import sharing_pairs
 from issuetext.plans import twins
 from issuetext.plans.cartridges import ALERT, REQUEST
 from issuetext.plans.frames import Frames
 from issuetext.plans.registry import query
+from issuetext.plans.storage import scratch_path, written
 from issuetext.sources import feeds
+from issuetext.streaming import live
 
 TABLES = ("region", "nation", "customer", "supplier", "part", "orders", "lineitem", "events", "documents", "embeddings", "pages", "benchmark", "labels", "conversations")
 
@@ -278,9 +281,9 @@ def _(f: Frames) -> DataFrame:
     return f.table("events").select("event_id", F.count(F.lit(1)).over(w).alias("n"))
 
 
-@op("sort_multi", "SELECT ticket_id, severity FROM alert ORDER BY severity DESC NULLS LAST, ticket_id LIMIT 100")
+@op("sort_multi", "SELECT ticket_id, severity FROM alert ORDER BY severity DESC NULLS LAST, ticket_id")
 def _(f: Frames) -> DataFrame:
-    return f.feed("alert").select("ticket_id", "severity").orderBy(F.desc_nulls_last("severity"), "ticket_id").limit(100)
+    return f.feed("alert").select("ticket_id", "severity").orderBy(F.desc_nulls_last("severity"), "ticket_id")
 
 
 @op("topk", "SELECT truth, count(*) AS n FROM alert GROUP BY truth ORDER BY n DESC, truth LIMIT 5")
@@ -462,15 +465,15 @@ def _(f: Frames) -> DataFrame:
 
 @fn(
     "vector",
-    """SELECT a.vec_id AS a, b.vec_id AS b, round(list_cosine_similarity(CAST(a.embedding AS DOUBLE[]), CAST(b.embedding AS DOUBLE[])), 4) AS cosine
- FROM embeddings a JOIN embeddings b ON a.vec_id < b.vec_id AND a.label = b.label WHERE a.vec_id % 20 = 0""",
+    """SELECT a.vec_id AS a, b.vec_id AS b, round(list_cosine_similarity(CAST(a.embedding AS DOUBLE[]), CAST(b.embedding AS DOUBLE[])), 4) + 0.0 AS cosine
+ FROM embeddings a JOIN embeddings b ON a.vec_id <> b.vec_id WHERE a.vec_id % 100 = 0""",
 )
 def _(f: Frames) -> DataFrame:
-    """A stated query set (every twentieth vector) against all vectors of its label."""
+    """A stated query set (ids divisible by 100) against all vectors."""
     e = f.table("embeddings")
-    a = e.where("vec_id % 20 = 0").select(F.col("vec_id").alias("a"), F.col("embedding").alias("x"), "label")
-    b = e.select(F.col("vec_id").alias("b"), F.col("embedding").alias("y"), "label")
-    return a.join(b, "label").where("a < b").select("a", "b", F.round(columns.cosine(F.col("x"), F.col("y")), 4).alias("cosine"))
+    a = e.where("vec_id % 100 = 0").select(F.col("vec_id").alias("a"), F.col("embedding").alias("x"))
+    b = e.select(F.col("vec_id").alias("b"), F.col("embedding").alias("y"))
+    return b.join(a, F.col("a") != F.col("b")).select("a", "b", (F.round(columns.cosine(F.col("x"), F.col("y")), 4) + F.lit(0.0)).alias("cosine"))
 
 
 # functions for users
@@ -480,7 +483,8 @@ def _(f: Frames) -> DataFrame:
 def _(f: Frames) -> DataFrame:
     d = f.desc("alert")
     a, b = d.select(F.col("desc_id").alias("a"), F.col("words").alias("x")), d.select(F.col("desc_id").alias("b"), F.col("words").alias("y"))
-    return a.join(b, F.col("a") < F.col("b")).select("a", "b", F.round(columns.dice(F.col("x"), F.col("y")), 6).alias("dice")).where("dice > 0")
+    pairs = sharing_pairs(d).select("a", "b").join(a, "a").join(b, "b")
+    return pairs.select("a", "b", F.round(columns.dice(F.col("x"), F.col("y")), 6).alias("dice"))
 
 
 @query("udf_stem", f"SELECT word, stem FROM ({twins.stems(REQUEST.dictionary | REQUEST.include)}) JOIN request_vocab USING (word)")
@@ -562,3 +566,76 @@ def _(f: Frames) -> DataFrame:
     from issuetext.operators.keywords import word_frequency
 
     return word_frequency(f.desc("alert"), "ticket")
+
+
+# the same on Structured Streaming: the events of the folder arrive as a stream and are worked off to the end
+
+
+#: As a pattern, since a stream takes a lone file by its plain name for a folder.
+_ARRIVING = "{}/events.parque[t]"
+
+
+def _arrived(f: Frames) -> DataFrame:
+    return live.alert_stream(f.spark, _ARRIVING.format(f.sf_dir))
+
+
+def _appended(f: Frames, rows: DataFrame) -> DataFrame:
+    return live.run_to_end(rows, scratch_path(f.spark, "stream"), scratch_path(f.spark, "progress"))
+
+
+def _complete(f: Frames, rows: DataFrame) -> DataFrame:
+    return live.run_to_table(rows, scratch_path(f.spark, "stream"), scratch_path(f.spark, "progress"))
+
+
+_TWINS = {
+    "tumbling": "SELECT strftime(date_trunc('hour', opened_at), '%Y-%m-%d %H') AS opening, truth, count(*) AS n FROM alert GROUP BY ALL",
+    "sliding": "SELECT strftime(date_trunc('hour', opened_at) - to_hours(i), '%Y-%m-%d %H') AS opening, type, count(*) AS n FROM alert, (SELECT unnest(range(0, 6)) AS i) GROUP BY ALL",
+    "dedup": "SELECT DISTINCT origin, truth FROM alert",
+    "novel": "SELECT DISTINCT clean FROM alert_prep WHERE clean <> ''",
+    "model": "SELECT ticket_id, issue, route FROM alert_issues",
+    "keywords": "SELECT word, count(*) AS freq FROM (SELECT unnest(list_distinct(words)) AS word FROM alert_prep) GROUP BY word",
+    "join": """SELECT v.event_id AS view_id, e.event_id AS error_id FROM events v JOIN events e ON v.user_id = e.user_id AND v.event_type = 'view' AND e.event_type = 'error'
+ AND e.ts > v.ts AND e.ts <= v.ts + INTERVAL 10 MINUTE""",
+}
+
+
+@query("live_tumbling", _TWINS["tumbling"])
+def _(f: Frames) -> DataFrame:
+    rows = _complete(f, live.windowed_counts(_arrived(f), "truth", "1 hour"))
+    return rows.select(F.date_format("opening", "yyyy-MM-dd HH").alias("opening"), "truth", "n")
+
+
+@query("live_sliding", _TWINS["sliding"])
+def _(f: Frames) -> DataFrame:
+    rows = _complete(f, live.windowed_counts(_arrived(f), "type", "6 hours", "1 hour"))
+    return rows.select(F.date_format("opening", "yyyy-MM-dd HH").alias("opening"), "type", "n")
+
+
+@query("live_dedup", _TWINS["dedup"])
+def _(f: Frames) -> DataFrame:
+    return _appended(f, live.suppress_duplicates(_arrived(f), "4000 days").select("origin", "truth"))
+
+
+@query("live_novel", _TWINS["novel"])
+def _(f: Frames) -> DataFrame:
+    return _appended(f, live.novel_descriptions(_arrived(f), ALERT)).select("clean")
+
+
+@query("live_apply_model", _TWINS["model"])
+def _(f: Frames) -> DataFrame:
+    from issuetext.plans.pipeline import IssueModel
+
+    model = written(IssueModel.fit(f.prep("alert"), f.system_issues()).table, "model")
+    return _appended(f, live.apply_model(_arrived(f), ALERT, model))
+
+
+@query("live_keywords", _TWINS["keywords"])
+def _(f: Frames) -> DataFrame:
+    path = scratch_path(f.spark, "stream")
+    live.merge_keywords(_arrived(f), ALERT, path, scratch_path(f.spark, "progress")).awaitTermination()
+    return f.spark.read.schema("word string, freq long, batch int").parquet(path).groupBy("word").agg(F.sum("freq").alias("freq"))
+
+
+@query("live_views_then_errors", _TWINS["join"])
+def _(f: Frames) -> DataFrame:
+    return _appended(f, live.views_then_errors(f.spark, _ARRIVING.format(f.sf_dir)))

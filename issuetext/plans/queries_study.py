@@ -2,16 +2,18 @@
 
 from __future__ import annotations
 
+from dataclasses import replace
 from functools import reduce
 
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
-from issuetext.operators import baselines, catalog, graph, keywords, labels, measures, ngrams, prepare, similarity
+from issuetext.operators import baselines, catalog, graph, keywords, labels, measures, ngrams, normalize, prepare, similarity
 from issuetext.plans import pipeline, twins
-from issuetext.plans.cartridges import ALERT, CARTRIDGES
+from issuetext.plans.cartridges import ALERT, CARTRIDGES, REQUEST
 from issuetext.plans.frames import Frames
 from issuetext.plans.registry import query
+from issuetext.plans.storage import written
 
 _ISSUE = ("ticket_id", "issue", "route", "group_key")
 
@@ -46,7 +48,9 @@ def _(f: Frames) -> DataFrame:
 
 @query("pipeline_mixed", "SELECT ticket_id, kind, issue, route FROM alert_issues UNION ALL SELECT ticket_id, kind, issue, route FROM request_issues")
 def _(f: Frames) -> DataFrame:
-    return f.system_issues().unionByName(f.user_issues()).select("ticket_id", "kind", "issue", "route")
+    """Both kinds of tickets in one table, routed by kind."""
+    tickets = f.feed("alert").unionByName(f.feed("request"))
+    return pipeline.Engine(f.spark, ALERT, REQUEST).run(tickets, 0.8).select("ticket_id", "kind", "issue", "route")
 
 
 @query(
@@ -73,7 +77,11 @@ def _(f: Frames) -> DataFrame:
     return pipeline.IssueModel.fit(f.prep("alert"), f.system_issues()).apply(f.prep("alert"))
 
 
-@query("model_apply_nearest")
+@query(
+    "model_apply_nearest",
+    """SELECT ticket_id, coalesce(m.issue, n.issue) AS issue, CASE WHEN m.issue IS NOT NULL THEN m.route WHEN n.issue IS NOT NULL THEN 'nearest' ELSE 'none' END AS route
+ FROM alert_prep p LEFT JOIN model_texts m ON m.clean = p.clean LEFT JOIN model_near n ON n.clean = p.clean""",
+)
 def _(f: Frames) -> DataFrame:
     known = f.prep("alert").where("ticket_id % 2 = 0")
     return pipeline.IssueModel.fit(known, f.system_issues()).apply(f.prep("alert"), 0.6)
@@ -141,11 +149,11 @@ def _(f: Frames) -> DataFrame:
 
 @query("baseline_no_prep")
 def _(f: Frames) -> DataFrame:
-    """Components of raw word sets: what detail does to grouping."""
+    """Cliques of raw word sets: what detail does to grouping."""
     raw = f.feed("alert").withColumn("words", prepare.space_tokens(F.col("description"))).withColumn("clean", F.array_join("words", " "))
-    desc = prepare.distinct_descriptions(raw)
-    edges = similarity.dice_join(desc, 0.9)
-    return measures.size_summary(measures.group_sizes(graph.component_groups(desc, edges)))
+    desc = written(prepare.distinct_descriptions(raw), "raw")
+    groups = graph.clique_groups(desc, written(similarity.dice_join(desc, 0.8), "raw-edges"))
+    return measures.size_summary(measures.group_sizes(groups))
 
 
 @query("baseline_clustering_on_user")
@@ -327,7 +335,7 @@ def _(f: Frames) -> DataFrame:
     return measures.evaluate(measures.majority(f.system_issues()))
 
 
-@query("w_study_system_06")
+@query("w_study_system_06", twins.evaluated("alert_s6_judged"))
 def _(f: Frames) -> DataFrame:
     return measures.evaluate(measures.majority(f.system_issues(0.6)))
 
@@ -384,11 +392,21 @@ def _(f: Frames) -> DataFrame:
     return labels.group_labels(f.cliques("alert", 0.8, rest=True), f.rest("alert")).groupBy("n_words").agg(F.count(F.lit(1)).alias("n_groups"))
 
 
-@query("w_threshold_groups")
+@query(
+    "w_threshold_groups",
+    " UNION ALL ".join(
+        f"SELECT '{feed}' AS feed, 0.{d} AS threshold, count(*) AS n_groups, round(avg(size), 6) AS mean_size, count(*) FILTER (size < 10) AS n_small FROM (SELECT count(*) AS size FROM {feed}_e{d}_groups GROUP BY group_id)"
+        for feed in ("alert", "alert_hard")
+        for d in twins.THRESHOLDS
+    ),
+)
 def _(f: Frames) -> DataFrame:
-    """Groups and their mean size at three thresholds."""
-    one = lambda t: measures.size_summary(measures.group_sizes(f.cliques("alert", t))).withColumn("threshold", F.lit(t))
-    return stacked([one(t) for t in (0.2, 0.6, 0.8)])
+    """Groups and their mean size at three thresholds, on the adjusted and on the hard alerts."""
+
+    def one(feed: str, t: float) -> DataFrame:
+        return measures.size_summary(measures.group_sizes(f.cliques(feed, t))).withColumns({"feed": F.lit(feed), "threshold": F.lit(t)})
+
+    return stacked([one(feed, t) for feed in ("alert", "alert_hard") for t in (0.2, 0.6, 0.8)])
 
 
 @query("w_threshold_components", " UNION ALL ".join(f"SELECT {t} AS threshold, count(DISTINCT group_id) AS n_groups FROM alert_{e}_comp" for t, e in ((0.6, "e6"), (0.8, "e8"))))
@@ -402,7 +420,10 @@ def accuracy_at(f: Frames, feed: str, threshold: float) -> DataFrame:
     return measures.evaluate(measures.majority(pipeline.attach(f.prep(feed), routed)))
 
 
-@query("w_threshold_accuracy")
+@query(
+    "w_threshold_accuracy",
+    " UNION ALL ".join(f"SELECT *, '{feed}' AS feed, 0.{d} AS threshold FROM ({twins.evaluated(f'{feed}_c{d}_judged')})" for feed in ("alert", "alert_hard") for d in twins.THRESHOLDS),
+)
 def _(f: Frames) -> DataFrame:
     """Accuracy at three thresholds, on the adjusted and on the hard alerts."""
     return stacked([accuracy_at(f, feed, t).withColumns({"feed": F.lit(feed), "threshold": F.lit(t)}) for feed in ("alert", "alert_hard") for t in (0.2, 0.6, 0.8)])
@@ -418,11 +439,24 @@ def _(f: Frames) -> DataFrame:
     return stacked([one("median", similarity.auto_threshold(pairs)), one("mean+1std", similarity.auto_threshold(pairs, "mean_std")), one("mean+2std", similarity.auto_threshold(pairs, "mean_std", 2.0))])
 
 
-@query("w_cti_system", "SELECT 'category' AS method, accuracy_all FROM (" + twins.evaluated("cti_judged") + ") UNION ALL SELECT 'cliques', accuracy_all FROM (" + twins.evaluated("alert_judged") + ")")
+@query(
+    "w_cti_system",
+    " UNION ALL ".join(
+        f"SELECT '{feed}' AS feed, '{method}' AS method, accuracy_all FROM ({twins.evaluated(judged)})"
+        for feed, method, judged in (("alert", "category", "cti_judged"), ("alert", "cliques", "alert_judged"), ("alert_hard", "category", "cti_hard_judged"), ("alert_hard", "cliques", "alert_hard_c8_judged"))
+    ),
+)
 def _(f: Frames) -> DataFrame:
-    cti = measures.evaluate(measures.majority(baselines.recorded_category(f.feed("alert"), ("category", "type"))))
-    own = measures.evaluate(measures.majority(f.system_issues()))
-    return cti.select(F.lit("category").alias("method"), "accuracy_all").unionByName(own.select(F.lit("cliques").alias("method"), "accuracy_all"))
+    def one(feed: str, method: str, found: DataFrame) -> DataFrame:
+        return found.select(F.lit(feed).alias("feed"), F.lit(method).alias("method"), "accuracy_all")
+
+    cti = lambda feed: measures.evaluate(measures.majority(baselines.recorded_category(f.feed(feed), ("category", "type"))))
+    return stacked([
+        one("alert", "category", cti("alert")),
+        one("alert", "cliques", measures.evaluate(measures.majority(f.system_issues()))),
+        one("alert_hard", "category", cti("alert_hard")),
+        one("alert_hard", "cliques", accuracy_at(f, "alert_hard", 0.8)),
+    ])
 
 
 @query("w_study_user", twins.evaluated("request_judged"))
@@ -448,29 +482,34 @@ def _ngram_rows(f: Frames, name: str) -> DataFrame:
     return ngrams.ngram_groups(f.grams(name)).groupBy("n_words").agg(F.count(F.lit(1)).alias("n_groups"), F.sum("size").alias("n_mapped"), F.count_if(F.col("size") < 10).alias("n_small"))
 
 
-_KS = (5, 10, 15, 30, 50, 100)
+_KS = (*range(5, 50, 5), *range(50, 101, 10))
 
 
-def _sweep(name: str) -> str:
-    return f"""SELECT '{name}' AS feed, CAST(k AS BIGINT) AS k, count(*) AS n_desc FROM (SELECT desc_id, min(rank) AS best FROM {name}_set JOIN {name}_rank USING (word) GROUP BY desc_id)
- JOIN (SELECT unnest([{", ".join(map(str, _KS))}]) AS k) ON best <= k GROUP BY k"""
+def _sweep(name: str, desc: str) -> str:
+    return f"""SELECT '{name}' AS feed, CAST(k AS BIGINT) AS k, count(*) AS n_desc, round(count(*) * 1.0 / (SELECT count(*) FROM {desc}), 6) AS part
+ FROM (SELECT desc_id, min(rank) AS best FROM {name}_set JOIN {name}_rank USING (word) GROUP BY desc_id) JOIN (SELECT unnest([{", ".join(map(str, _KS))}]) AS k) ON best <= k GROUP BY k"""
 
 
-@query("w_keyword_sweep", " UNION ALL ".join(_sweep(n) for n in ("req", "first_line", "turn")))
+@query("w_keyword_sweep", " UNION ALL ".join(_sweep(n, d) for n, d in (("req", "request_norm"), ("first_line", "first_line_desc"), ("turn", "turn_desc"))))
 def _(f: Frames) -> DataFrame:
-    one = lambda n: keywords.keyword_coverage(f.working(n), f.ranks(n), _KS).select(F.lit(n).alias("feed"), "k", "n_desc")
+    def one(n: str) -> DataFrame:
+        total = f.working(n).agg(F.count(F.lit(1)).alias("total"))
+        found = keywords.keyword_coverage(f.working(n), f.ranks(n), _KS).crossJoin(F.broadcast(total))
+        return found.select(F.lit(n).alias("feed"), "k", "n_desc", measures.share(F.col("n_desc"), F.col("total")).alias("part"))
+
     return stacked([one(n) for n in ("req", "first_line", "turn")])
 
 
-for _n in (1, 2, 3):
-    _g = f"req_grams{_n}"
-    twins.TABLES |= {
-        f"req{_n}_sizes": f"SELECT gram, count(DISTINCT desc_id) AS size FROM {_g} GROUP BY gram",
-        f"req{_n}_best": f"SELECT desc_id, gram FROM (SELECT desc_id, gram, row_number() OVER (PARTITION BY desc_id ORDER BY len(gram) DESC, size DESC, array_to_string(gram, ' ')) AS rn FROM {_g} JOIN req{_n}_sizes USING (gram)) WHERE rn = 1",
-        f"req{_n}_routed": f"SELECT old_id AS desc_id, array_to_string(gram, ' ') AS issue, 'ngram' AS route, array_to_string(gram, ' ') AS group_key FROM request_link JOIN req{_n}_best USING (desc_id)",
-        f"req{_n}_issues": twins.attached("request_prep", f"req{_n}_routed"),
-        f"req{_n}_judged": twins.judged_by_words(f"req{_n}_issues"),
-    }
+for _name, _link, _prep in (("req", "request_link", "request_prep"), ("noisy", "noisy_link", "request_noisy_prep")):
+    for _n in (1, 2, 3):
+        _g, _v = f"{_name}_grams{_n}", f"{_name}{_n}"
+        twins.TABLES |= {
+            f"{_v}_sizes": f"SELECT gram, count(DISTINCT desc_id) AS size FROM {_g} GROUP BY gram",
+            f"{_v}_best": f"SELECT desc_id, gram FROM (SELECT desc_id, gram, row_number() OVER (PARTITION BY desc_id ORDER BY len(gram) DESC, size DESC, array_to_string(gram, ' ')) AS rn FROM {_g} JOIN {_v}_sizes USING (gram)) WHERE rn = 1",
+            f"{_v}_routed": f"SELECT old_id AS desc_id, array_to_string(gram, ' ') AS issue, 'ngram' AS route, array_to_string(gram, ' ') AS group_key FROM {_link} JOIN {_v}_best USING (desc_id)",
+            f"{_v}_issues": twins.attached(_prep, f"{_v}_routed"),
+            f"{_v}_judged": twins.judged_by_words(f"{_v}_issues"),
+        }
 
 
 @query(
@@ -478,23 +517,32 @@ for _n in (1, 2, 3):
     " UNION ALL ".join(f"SELECT CAST({n} AS BIGINT) AS max_n, accuracy_all FROM ({twins.evaluated(f'req{n}_judged' if n < 4 else 'request_gram_judged')})" for n in (1, 2, 3, 4)),
 )
 def _(f: Frames) -> DataFrame:
-    one = lambda n: measures.evaluate(measures.by_words(f.gram_issues("req", n), f.stems())).select(F.lit(n).cast("long").alias("max_n"), "accuracy_all")
+    one = lambda n: gram_accuracy(f, "req", n).select(F.lit(n).cast("long").alias("max_n"), "accuracy_all")
     return stacked([one(n) for n in (1, 2, 3, 4)])
 
 
-@query("w_maxn_noisy", "SELECT accuracy_all, coverage FROM (" + twins.evaluated("noisy_gram_judged") + ")")
+def gram_accuracy(f: Frames, name: str, max_n: int, feed: str = "request") -> DataFrame:
+    return measures.evaluate(measures.by_words(f.gram_counts(name, max_n, feed), f.stems()), "tickets")
+
+
+@query(
+    "w_maxn_noisy",
+    " UNION ALL ".join(f"SELECT CAST({n} AS BIGINT) AS max_n, accuracy_all, coverage FROM ({twins.evaluated(f'noisy{n}_judged' if n < 4 else 'noisy_gram_judged')})" for n in (1, 2, 3, 4)),
+)
 def _(f: Frames) -> DataFrame:
-    return measures.evaluate(measures.by_words(f.gram_issues("noisy", 4, "request_noisy"), f.stems())).select("accuracy_all", "coverage")
+    one = lambda n: gram_accuracy(f, "noisy", n, "request_noisy").select(F.lit(n).cast("long").alias("max_n"), "accuracy_all", "coverage")
+    return stacked([one(n) for n in (1, 2, 3, 4)])
 
 
 @query(
     "w_cti_user",
-    " UNION ALL ".join(f"SELECT '{m}' AS method, accuracy_all FROM ({twins.evaluated(t)})" for m, t in (("type", "cti_request_type_judged"), ("item", "cti_request_item_judged"), ("summary", "cti_request_summary_judged"), ("n-grams", "request_gram_judged"))),
+    " UNION ALL ".join(f"SELECT '{m}' AS method, accuracy_all FROM ({twins.evaluated(t)})" for m, t in (("type", "cti_request_type_judged"), ("item", "cti_request_item_judged"), ("summary", "cti_request_summary_judged"), ("n-grams", "request_gram_judged"), ("n-grams, noisy", "noisy_gram_judged"))),
 )
 def _(f: Frames) -> DataFrame:
     cti = lambda c: measures.evaluate(measures.majority(baselines.recorded_category(f.feed("request"), (c,)))).select(F.lit(c).alias("method"), "accuracy_all")
-    own = measures.evaluate(measures.by_words(f.gram_issues(), f.stems())).select(F.lit("n-grams").alias("method"), "accuracy_all")
-    return stacked([cti("type"), cti("item"), cti("summary"), own])
+    own = gram_accuracy(f, "req", 4).select(F.lit("n-grams").alias("method"), "accuracy_all")
+    noisy = gram_accuracy(f, "noisy", 4, "request_noisy").select(F.lit("n-grams, noisy").alias("method"), "accuracy_all")
+    return stacked([cti("type"), cti("item"), cti("summary"), own, noisy])
 
 
 @query("w_problem_trends", "SELECT strftime(date_trunc('week', opened_at), '%Y-%m-%d') AS week, issue, count(*) AS n FROM request_issues JOIN request USING (ticket_id) WHERE issue IS NOT NULL GROUP BY ALL")
@@ -552,17 +600,58 @@ def _(f: Frames) -> DataFrame:
     return f.feed("alert").groupBy(day.alias("day"), F.hour("opened_at").cast("long").alias("hour")).agg(F.count(F.lit(1)).alias("n"))
 
 
-@query("w_levers_ablation", "SELECT 'all' AS levers, (SELECT count(*) FROM request_norm) AS n_desc UNION ALL SELECT 'none', (SELECT count(*) FROM request_desc)")
-def _(f: Frames) -> DataFrame:
-    one = lambda name, df: df.agg(F.count(F.lit(1)).alias("n_desc")).select(F.lit(name).alias("levers"), "n_desc")
-    return one("all", f.norm()).unionByName(one("none", f.desc("request")))
+#: Every lever, each of them off, none.
+_LEVER_SETS = {"all": normalize.LEVERS} | {f"no {x}": tuple(y for y in normalize.LEVERS if y != x) for x in normalize.LEVERS} | {"none": ()}
+for _nth, _levers in enumerate(_LEVER_SETS.values()):
+    twins.TABLES |= twins.lever_variant(f"lv{_nth}", _levers)
 
 
-_PLAIN = CARTRIDGES["alert"].__class__("no lists", dictionary=ALERT.dictionary)
-twins.TABLES["alert_plain_prep"] = twins.prepared("alert", _PLAIN)
+@query(
+    "w_levers_ablation",
+    " UNION ALL ".join(f"SELECT '{name}' AS levers, (SELECT count(*) FROM lv{n}_norm) AS n_desc, accuracy_all FROM ({twins.evaluated(f'lv{n}_gram_judged')})" for n, name in enumerate(_LEVER_SETS)),
+)
+def _(f: Frames) -> DataFrame:
+    def one(name: str, levers: tuple[str, ...]) -> DataFrame:
+        tickets, d = f.counted("request"), f.desc("request")
+        if levers:
+            words = written(normalize.composed_map(normalize.vocabulary(d), f.words(REQUEST, "known"), f.words(REQUEST, "synonyms"), levers), "levers")
+            d = written(normalize.normalize(d, words), "normalized")
+        merged = written(normalize.merge_distinct(d), "merged")
+        ranks = keywords.keyword_ranks(keywords.content_words(keywords.word_frequency(merged)), 15)
+        issues = pipeline.ngram_issues(merged, written(ngrams.build_ngrams(merged, keywords.tag_keywords(merged, ranks)), "grams"))
+        back = d.select(F.col("desc_id").alias("old"), prepare.text_id(F.col("clean")).alias("desc_id")).join(issues, "desc_id")
+        judged = measures.by_words(pipeline.attached(tickets, back.select(F.col("old").alias("desc_id"), "issue", "route", "group_key"), ("kind", "tickets")), f.stems())
+        n = merged.agg(F.count(F.lit(1)).alias("n_desc"))
+        return measures.evaluate(judged, "tickets").crossJoin(n).select(F.lit(name).alias("levers"), "n_desc", "accuracy_all")
+
+    return stacked([one(name, levers) for name, levers in _LEVER_SETS.items()])
+
+
+#: Both lists, each of them off, none.
+_LISTS = {
+    "both": ALERT,
+    "no include": replace(ALERT, include=frozenset(), include_patterns=(), text_patterns=()),
+    "no exclude": replace(ALERT, exclude=frozenset()),
+    "none": replace(ALERT, include=frozenset(), include_patterns=(), text_patterns=(), exclude=frozenset()),
+}
+for _nth, _cartridge in enumerate(_LISTS.values()):
+    twins.TABLES |= twins.list_variant(f"ls{_nth}", _cartridge)
 
 
-@query("w_lists_ablation", " UNION ALL ".join(f"SELECT '{n}' AS lists, count(DISTINCT clean) AS n_desc, CAST(sum(n_words) AS BIGINT) AS n_words FROM {t} WHERE clean <> ''" for n, t in (("both", "alert_prep"), ("none", "alert_plain_prep"))))
+@query(
+    "w_lists_ablation",
+    " UNION ALL ".join(
+        f"""SELECT '{name}' AS lists, (SELECT count(*) FROM ls{n}_desc) AS n_desc, (SELECT CAST(sum(n_words) AS BIGINT) FROM ls{n}_prep) AS n_words, accuracy_all FROM ({twins.evaluated(f'ls{n}_judged')})"""
+        for n, name in enumerate(_LISTS)
+    ),
+)
 def _(f: Frames) -> DataFrame:
-    one = lambda name, df: df.where("clean <> ''").agg(F.countDistinct("clean").alias("n_desc"), F.sum("n_words").alias("n_words")).select(F.lit(name).alias("lists"), "n_desc", "n_words")
-    return one("both", f.prep("alert")).unionByName(one("none", prepare.clean_descriptions(f.feed("alert"), _PLAIN)))
+    def one(name: str, cartridge) -> DataFrame:
+        kept = written(prepare.clean_descriptions(f.feed("alert"), cartridge).select(*pipeline.KEPT, "n_words"), "kept")
+        desc = written(prepare.distinct_descriptions(kept), "desc")
+        groups = graph.clique_groups(desc, written(similarity.dice_join(desc, 0.8), "edges"))
+        judged = measures.majority(pipeline.attach(kept, pipeline.clique_issues(desc, written(groups, "groups"))))
+        sizes = kept.agg(F.countDistinct(F.when(F.col("clean") != "", F.col("clean"))).alias("n_desc"), F.sum("n_words").alias("n_words"))
+        return measures.evaluate(judged).crossJoin(sizes).select(F.lit(name).alias("lists"), "n_desc", "n_words", "accuracy_all")
+
+    return stacked([one(name, cartridge) for name, cartridge in _LISTS.items()])

@@ -147,23 +147,30 @@ def reach(desc: str, edge_table: str) -> str:
  SELECT e.b, c.r FROM {edge_table}_reach c JOIN (SELECT a, b FROM {edge_table} UNION ALL SELECT b, a FROM {edge_table}) e ON c.desc_id = e.a"""
 
 
-def all_cliques(desc: str, edge_table: str) -> str:
-    """Every clique as an ascending id list."""
-    return f"""SELECT [desc_id] AS m, desc_id AS last FROM {desc} UNION ALL
- SELECT list_append(c.m, e.b), e.b FROM {edge_table}_cliques c JOIN {edge_table} e ON c.last = e.a JOIN {edge_table}_below n ON n.desc_id = e.b
- WHERE list_has_all(n.below, c.m)"""
+def vertices(desc: str, edge_table: str) -> str:
+    """Descriptions in order of id, with their neighbours."""
+    return f"""SELECT desc_id AS v, row_number() OVER (ORDER BY desc_id) AS nth, coalesce(near, CAST([] AS BIGINT[])) AS near FROM {desc} LEFT JOIN
+ (SELECT v AS desc_id, list(w) AS near FROM (SELECT a AS v, b AS w FROM {edge_table} UNION ALL SELECT b, a FROM {edge_table}) GROUP BY v) USING (desc_id)"""
 
 
-def clique_steps(comp: str, edge_table: str) -> str:
-    """Per component, the largest clique free of what was taken before; one row a step."""
-    return f"""SELECT group_id AS comp, CAST([] AS BIGINT[]) AS used, CAST(NULL AS BIGINT[]) AS m, 0 AS step FROM (SELECT DISTINCT group_id FROM {comp}) UNION ALL
- SELECT comp, used || m2, m2, step + 1 FROM (SELECT s.comp, s.used, s.step, c.m AS m2,
-   row_number() OVER (PARTITION BY s.comp ORDER BY len(c.m) DESC, c.m) AS rn
-   FROM {edge_table}_steps s JOIN {edge_table}_comp_cliques c ON c.comp = s.comp AND NOT list_has_any(c.m, s.used)) WHERE rn = 1"""
+def clique_families(edge_table: str) -> str:
+    """The family of maximal cliques among the first nth vertices; a new vertex joins what it neighbours of each."""
+    return f"""SELECT CAST(0 AS BIGINT) AS nth, CAST([[]] AS BIGINT[][]) AS family UNION ALL
+ SELECT nth, list_filter(family, lambda m: len(list_filter(family, lambda o: len(o) > len(m) AND list_has_all(o, m))) = 0) FROM
+ (SELECT s.nth + 1 AS nth, list_distinct(list_concat(list_filter(s.family, lambda m: NOT list_has_all(x.near, m)),
+   list_transform(s.family, lambda m: list_append(list_filter(m, lambda u: list_contains(x.near, u)), x.v)))) AS family
+  FROM {edge_table}_family_steps s JOIN {edge_table}_vertex x ON x.nth = s.nth + 1)"""
+
+
+def clique_removals(edge_table: str) -> str:
+    """The largest clique (ties: the least list) free of what was taken before; one row a step."""
+    return f"""SELECT 0 AS step, CAST([] AS BIGINT[]) AS used, CAST(NULL AS BIGINT[]) AS m UNION ALL
+ SELECT step + 1, used || m, m FROM (SELECT s.step, s.used, x.rest AS m, row_number() OVER (ORDER BY len(x.rest) DESC, x.rest) AS rn FROM {edge_table}_taken_steps s,
+  LATERAL (SELECT list_filter(m, lambda u: NOT list_contains(s.used, u)) AS rest FROM {edge_table}_maximal) x WHERE len(x.rest) > 0) WHERE rn = 1"""
 
 
 def clique_groups(edge_table: str) -> str:
-    return f"SELECT unnest(m) AS desc_id, list_min(m) AS group_id FROM {edge_table}_steps WHERE m IS NOT NULL"
+    return f"SELECT unnest(m) AS desc_id, list_min(m) AS group_id FROM {edge_table}_taken_steps WHERE m IS NOT NULL"
 
 
 def label_parts(name: str, groups: str, desc: str) -> dict[str, str]:
@@ -187,10 +194,10 @@ def graph(desc: str, pair_table: str, num: int, den: int, name: str) -> dict[str
         name: edges(pair_table, num, den),
         f"{name}_reach": reach(desc, name),
         f"{name}_comp": components(desc, name),
-        f"{name}_below": f"SELECT b AS desc_id, list(a) AS below FROM {name} GROUP BY b",
-        f"{name}_cliques": all_cliques(desc, name),
-        f"{name}_comp_cliques": f"SELECT c.group_id AS comp, q.m FROM {name}_cliques q JOIN {name}_comp c ON c.desc_id = q.m[1]",
-        f"{name}_steps": clique_steps(f"{name}_comp", name),
+        f"{name}_vertex": vertices(desc, name),
+        f"{name}_family_steps": clique_families(name),
+        f"{name}_maximal": f"SELECT unnest(arg_max(family, nth)) AS m FROM {name}_family_steps",
+        f"{name}_taken_steps": clique_removals(name),
         f"{name}_groups": clique_groups(name),
     }
     return out | label_parts(f"{name}_l", f"{name}_groups", desc)
@@ -295,6 +302,8 @@ TABLES: dict[str, str] = {
     "request_rest": "SELECT * FROM request_desc WHERE desc_id NOT IN (SELECT desc_id FROM request_map)",
     "alert_sets": sets("alert_desc"),
     "alert_pairs": pairs("alert_sets"),
+    "alert_hard_sets": sets("alert_hard_desc"),
+    "alert_hard_pairs": pairs("alert_hard_sets"),
     "rest_sets": sets("alert_rest"),
     "rest_pairs": pairs("rest_sets"),
     # levers on the request vocabulary
@@ -321,9 +330,12 @@ TABLES: dict[str, str] = {
     "request_norm": f"SELECT {ID.format('clean')} AS desc_id, clean, string_split(clean, ' ') AS words, sum(n_tickets) AS n_tickets, count(*) AS n_merged FROM (SELECT array_to_string(words, ' ') AS clean, n_tickets FROM request_norm_words) GROUP BY clean",
     "request_link": f"SELECT desc_id AS old_id, {ID.format('array_to_string(words, chr(32))')} AS desc_id FROM request_norm_words",
 }
-TABLES |= graph("alert_desc", "alert_pairs", 4, 5, "alert_e8")
-TABLES |= graph("alert_desc", "alert_pairs", 3, 5, "alert_e6")
-TABLES |= graph("alert_rest", "rest_pairs", 4, 5, "rest_e8")
+#: Thresholds as fifths, by the digit that stands for them in names.
+THRESHOLDS = {"2": 1, "6": 3, "8": 4}
+for _digit, _fifths in THRESHOLDS.items():
+    TABLES |= graph("alert_desc", "alert_pairs", _fifths, 5, f"alert_e{_digit}")
+    TABLES |= graph("alert_rest", "rest_pairs", _fifths, 5, f"rest_e{_digit}")
+    TABLES |= graph("alert_hard_desc", "alert_hard_pairs", _fifths, 5, f"alert_hard_e{_digit}")
 # the same levers over the vocabulary of the noisy cartridge
 _LEVER = re.compile(r"\brequest_(vocab2?|lever[123]|stem_vocab|spell|syn_map|norm_words|norm|link)\b")
 TABLES |= {
@@ -367,13 +379,29 @@ def evaluated(judged: str) -> str:
  FROM (SELECT count(*) AS n, count(issue) AS covered, count(*) FILTER ("right" AND issue IS NOT NULL) AS "right" FROM {judged})"""
 
 
+def by_clique(graph_name: str) -> str:
+    return f"SELECT desc_id, label AS issue, 'cluster' AS route, CAST(group_id AS VARCHAR) AS group_key FROM {graph_name}_groups JOIN {graph_name}_l_label USING (group_id)"
+
+
+for _feed in ("alert", "alert_hard"):
+    for _digit in THRESHOLDS:
+        TABLES |= {
+            f"{_feed}_c{_digit}_routed": by_clique(f"{_feed}_e{_digit}"),
+            f"{_feed}_c{_digit}_issues": attached(f"{_feed}_prep", f"{_feed}_c{_digit}_routed"),
+            f"{_feed}_c{_digit}_judged": judged_by_majority(f"{_feed}_c{_digit}_issues"),
+        }
+TABLES |= {
+    "alert_s6_routed": first_item("alert") + " UNION ALL " + by_clique("rest_e6"),
+    "alert_s6_issues": attached("alert_prep", "alert_s6_routed"),
+    "alert_s6_judged": judged_by_majority("alert_s6_issues"),
+}
 TABLES |= keyword_parts("req", "request_norm")
 TABLES |= keyword_parts("urest", "urest_norm")
 TABLES |= keyword_parts("noisy", "noisy_norm")
 TABLES |= {
-    "alert_routed": first_item("alert") + " UNION ALL SELECT desc_id, label, 'cluster', CAST(group_id AS VARCHAR) FROM rest_e8_groups JOIN rest_e8_l_label USING (group_id)",
+    "alert_routed": first_item("alert") + " UNION ALL " + by_clique("rest_e8"),
     "alert_issues": attached("alert_prep", "alert_routed"),
-    "alert_cluster_routed": "SELECT desc_id, label AS issue, 'cluster' AS route, CAST(group_id AS VARCHAR) AS group_key FROM alert_e8_groups JOIN alert_e8_l_label USING (group_id)",
+    "alert_cluster_routed": by_clique("alert_e8"),
     "alert_cluster_issues": attached("alert_prep", "alert_cluster_routed"),
     "alert_judged": judged_by_majority("alert_issues"),
     "request_routed": first_item("request") + " UNION ALL " + by_gram("urest", "urest_link"),
@@ -386,10 +414,65 @@ TABLES |= {
     "noisy_gram_issues": attached("request_noisy_prep", "noisy_gram_routed"),
     "noisy_gram_judged": judged_by_words("noisy_gram_issues"),
 }
+# five rounds of label propagation, then blocks of fifty
+TABLES["spread_ends"] = "SELECT a, b, dice FROM alert_e6 UNION ALL SELECT b, a, dice FROM alert_e6"
+TABLES["spread_0"] = "SELECT desc_id, desc_id AS label FROM alert_desc"
+for _round in range(1, 6):
+    TABLES[f"spread_{_round}"] = f"""SELECT d.desc_id, least(coalesce(t.label, d.desc_id), d.desc_id) AS label FROM alert_desc d LEFT JOIN
+ (SELECT a, label, row_number() OVER (PARTITION BY a ORDER BY w DESC, label) AS rn FROM (SELECT x.a, l.label, round(sum(x.dice), 9) AS w FROM spread_ends x JOIN spread_{_round - 1} l ON l.desc_id = x.b GROUP BY x.a, l.label)) t
+ ON t.a = d.desc_id AND t.rn = 1"""
+TABLES["spread_groups"] = """SELECT desc_id, min(desc_id) OVER (PARTITION BY label, block) AS group_id FROM
+ (SELECT desc_id, label, (row_number() OVER (PARTITION BY label ORDER BY desc_id) - 1) // 50 AS block FROM spread_5)"""
+# cliques grown by degree: open holds what may still join the clique, alive what no clique has taken
+TABLES["greedy_taken_steps"] = """SELECT 0 AS step, list(v) AS alive, list(v) AS open, CAST([] AS BIGINT[]) AS chosen, CAST(NULL AS BIGINT[]) AS m FROM alert_e6_vertex UNION ALL
+ SELECT step + 1, CASE WHEN v IS NULL THEN list_filter(alive, lambda u: NOT list_contains(chosen, u)) ELSE alive END,
+  CASE WHEN v IS NULL THEN list_filter(alive, lambda u: NOT list_contains(chosen, u)) ELSE list_filter(open, lambda u: list_contains(near, u)) END,
+  CASE WHEN v IS NULL THEN CAST([] AS BIGINT[]) ELSE list_append(chosen, v) END, CASE WHEN v IS NULL THEN chosen END
+ FROM (SELECT s.*, x.v, x.near, row_number() OVER (ORDER BY len(list_intersect(x.near, s.open)) DESC NULLS LAST, x.v) AS rn FROM greedy_taken_steps s LEFT JOIN alert_e6_vertex x ON list_contains(s.open, x.v) WHERE len(s.alive) > 0) WHERE rn = 1"""
+TABLES["greedy_groups"] = "SELECT unnest(m) AS desc_id, list_min(m) AS group_id FROM greedy_taken_steps WHERE m IS NOT NULL"
+# a model of the even tickets, applied to all
+TABLES["model_texts"] = """SELECT clean, issue, route FROM (SELECT clean, issue, i.route, row_number() OVER (PARTITION BY clean ORDER BY issue, i.route) AS rn
+ FROM alert_prep p JOIN alert_issues i USING (ticket_id) WHERE CAST(ticket_id AS BIGINT) % 2 = 0 AND issue IS NOT NULL AND clean <> '') WHERE rn = 1"""
+TABLES["model_near"] = """SELECT clean, issue FROM (SELECT u.clean, m.issue, row_number() OVER (PARTITION BY u.clean ORDER BY round(e.dice, 9) DESC, m.issue) AS rn
+ FROM alert_desc u JOIN spread_ends e ON e.a = u.desc_id JOIN alert_desc k ON k.desc_id = e.b JOIN model_texts m ON m.clean = k.clean WHERE u.clean NOT IN (SELECT clean FROM model_texts)) WHERE rn = 1"""
 TABLES |= keyword_parts("reqraw", "request_desc")
 TABLES |= prose("first_line", 10) | prose("short_line", 10) | prose("turn", 10)
 
-_RECURSIVE = re.compile(r"\b\w+_(?:reach|cliques|steps)\b")
+def lever_variant(name: str, levers: tuple[str, ...]) -> dict[str, str]:
+    """Requests normalised with some of the levers, their n-grams and issues."""
+    steps = ("lever1", "stem_vocab", "stem_known", "spell", "lever2", "vocab2", "syn_stem", "syn_sets", "syn_map", "lever3", "norm_words", "norm", "link")
+    own = re.compile(rf"\brequest_({'|'.join(steps)})\b")
+    out = {f"{name}_{k}": own.sub(rf"{name}_\1", TABLES[f"request_{k}"]) for k in steps}
+    if "stem" not in levers:
+        out[f"{name}_lever1"] = "SELECT word, freq, word AS canonical FROM request_vocab"
+        out[f"{name}_stem_known"] = "SELECT word FROM request_known"
+        out[f"{name}_syn_stem"] = "SELECT DISTINCT word, other FROM request_synonyms"
+    if "spell" not in levers:
+        out[f"{name}_lever2"] = f"SELECT word, freq, canonical FROM {name}_lever1"
+    if "synonym" not in levers:
+        out[f"{name}_lever3"] = f"SELECT word, freq, canonical FROM {name}_lever2"
+    return out | keyword_parts(name, f"{name}_norm") | {
+        f"{name}_gram_routed": by_gram(name, f"{name}_link"),
+        f"{name}_gram_issues": attached("request_prep", f"{name}_gram_routed"),
+        f"{name}_gram_judged": judged_by_words(f"{name}_gram_issues"),
+    }
+
+
+def list_variant(name: str, cartridge: Cartridge) -> dict[str, str]:
+    """Alerts cleaned with other lists, their cliques at 0.8 and issues."""
+    return {
+        f"{name}_prep": prepared("alert", cartridge),
+        f"{name}_desc": distinct(f"{name}_prep"),
+        f"{name}_sets": sets(f"{name}_desc"),
+        f"{name}_pairs": pairs(f"{name}_sets"),
+    } | graph(f"{name}_desc", f"{name}_pairs", 4, 5, f"{name}_e8") | {
+        f"{name}_routed": by_clique(f"{name}_e8"),
+        f"{name}_issues": attached(f"{name}_prep", f"{name}_routed"),
+        f"{name}_judged": judged_by_majority(f"{name}_issues"),
+    }
+
+
+_RECURSIVE = re.compile(r"\b\w+_(?:reach|family_steps|taken_steps)\b")
 
 
 def sql(query: str) -> str:

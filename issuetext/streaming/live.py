@@ -101,3 +101,15 @@ def run_to_end(rows: DataFrame, path: str, checkpoint: str, mode: str = "append"
     query = rows.writeStream.outputMode(mode).format("parquet").option("path", path).option("checkpointLocation", checkpoint).trigger(availableNow=True).start()
     query.awaitTermination()
     return rows.sparkSession.read.schema(rows.schema).parquet(path)
+
+
+def run_to_table(rows: DataFrame, path: str, checkpoint: str) -> DataFrame:
+    """Run aggregates in complete mode over what is there; every batch is a version, the last one is read."""
+
+    def step(batch: DataFrame, number: int) -> None:
+        batch.write.mode("overwrite").parquet(f"{path}/version={number}")
+
+    query = rows.writeStream.outputMode("complete").foreachBatch(step).option("checkpointLocation", checkpoint).trigger(availableNow=True).start()
+    query.awaitTermination()
+    last = query.lastProgress["batchId"] if query.lastProgress else 0
+    return rows.sparkSession.read.schema(rows.schema).parquet(f"{path}/version={last}")

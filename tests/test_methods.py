@@ -95,8 +95,8 @@ def test_dice_join_is_lossless(spark, threshold):
     texts = sorted({" ".join(own.sample("abcdefghijkl", own.randrange(1, 8))) for _ in range(70)})
     d = frame(spark, texts)
     expect = {(r["a"], r["b"]) for r in similarity.threshold_edges(similarity.sharing_pairs(d), threshold).collect()}
-    for salt in (1, 3):
-        found = [(r["a"], r["b"]) for r in similarity.dice_join(d, threshold, salt).collect()]
+    for hot in (20_000, 3):
+        found = [(r["a"], r["b"]) for r in similarity.dice_join(d, threshold, hot).collect()]
         assert len(found) == len(set(found)) and set(found) == expect
 
 
@@ -124,10 +124,10 @@ def test_maximum_clique_against_brute_force():
         n = own.randrange(1, 11)
         edges = [e for e in itertools.combinations(range(n), 2) if own.random() < own.choice([0.3, 0.6, 0.9])]
         near = cliques.adjacency(n, edges)
-        assert cliques.maximum_clique(near, (1 << n) - 1) == (brute_maximum(n, edges), True)
+        assert cliques.maximum_clique(near, (1 << n) - 1) == brute_maximum(n, edges)
         parts = cliques.clique_partition(n, edges)
-        assert sorted(v for p, _ in parts for v in p) == list(range(n))
-        assert [len(p) for p, _ in parts] == sorted((len(p) for p, _ in parts), reverse=True)
+        assert sorted(v for p in parts for v in p) == list(range(n))
+        assert [len(p) for p in parts] == sorted((len(p) for p in parts), reverse=True)
         greedy = cliques.greedy_clique(near, (1 << n) - 1)
         assert all(near[a] >> b & 1 for a, b in itertools.combinations(greedy, 2))
         every = [
@@ -135,7 +135,18 @@ def test_maximum_clique_against_brute_force():
             if all(near[a] >> b & 1 for a, b in itertools.combinations(c, 2)) and not any(all(near[v] >> u & 1 for u in c) for v in range(n) if v not in c)
         ]
         assert cliques.maximal_cliques(n, edges) == sorted(every)
-    assert cliques.maximum_clique(cliques.adjacency(30, [e for e in itertools.combinations(range(30), 2) if sum(e) % 3]), (1 << 30) - 1, budget=1)[1] is False
+
+
+def test_clique_search_has_no_limit_of_size():
+    own = random.Random(9)
+    hidden = sorted(own.sample(range(600), 25))  # beyond any size at which a search might once have given up
+    edges = {e for e in itertools.combinations(range(600), 2) if own.random() < 0.1} | set(itertools.combinations(hidden, 2))
+    near = cliques.adjacency(600, sorted(edges))
+    assert cliques.maximum_clique(near, (1 << 600) - 1) == hidden
+    dense = [e for e in itertools.combinations(range(220), 2) if own.random() < 0.5]
+    near = cliques.adjacency(220, dense)
+    found = cliques.maximum_clique(near, (1 << 220) - 1)
+    assert len(found) == max(map(len, cliques.maximal_cliques(220, dense))) and all(near[a] >> b & 1 for a, b in itertools.combinations(found, 2))
 
 
 def test_minimum_cut_against_brute_force():
@@ -179,14 +190,14 @@ def test_group_shapes(spark):
 
 def test_components_against_brute_force(spark):
     own = random.Random(9)
-    for n, m in ((40, 25), (60, 59), (30, 0)):
+    for n, m, native in ((40, 25, True), (60, 59, False), (60, 59, True), (30, 0, False)):
         pairs = [(own.randrange(n), own.randrange(n)) for _ in range(m)] + ([(i, i + 1) for i in range(n, n + 30)] if m else [])
         up = {}
         root = lambda x: x if up.setdefault(x, x) == x else root(up[x])  # noqa: B023, E731
         for a, b in pairs:
             x, y = root(a), root(b)
             up[max(x, y)] = min(x, y)
-        found = connected_components(spark.createDataFrame([*pairs, (None, 1)], "a long, b long"))
+        found = connected_components(spark.createDataFrame([*pairs, (None, 1)], "a long, b long"), native=native)
         expect = {v: root(v) for a, b in pairs for v in (a, b) if a != b}
         assert {r["node"]: r["component"] for r in found.collect()} == expect
 
