@@ -168,3 +168,42 @@ def test_model_fit_ignores_unresolved(spark):
     ready = prepare.clean_descriptions(feeds.alert_feed(spark, SF), ALERT)
     issues = ready.select("ticket_id", F.lit(None).cast("string").alias("issue"), F.lit("none").alias("route"))
     assert IssueModel.fit(ready, issues).table.count() == 0
+
+
+def test_lexicon_and_synonym_files(spark, tmp_path):
+    from issuetext.operators import keywords, normalize
+
+    (tmp_path / "lexicon.tsv").write_text("Slow\tadjective\nslow\tadverb\nthe\tdeterminer\npage\tnoun\n\n")
+    lexicon = keywords.read_lexicon(spark, str(tmp_path / "lexicon.tsv"))
+    freq = spark.createDataFrame([("slow", 3), ("the", 9), ("page", 2), ("zzz", 1)], "word string, freq long")
+    assert {r["word"]: r["freq"] for r in keywords.content_words(freq, lexicon).collect()} == {"slow": 3, "page": 2}
+    (tmp_path / "synonyms.tsv").write_text("exec\trunning\texecution\nlone\n\nlate\t Delay\n")
+    pairs = normalize.read_synonyms(spark, str(tmp_path / "synonyms.tsv"))
+    assert {tuple(r) for r in pairs.collect()} == {("running", "exec"), ("execution", "exec"), ("delay", "late")}
+    vocab = spark.createDataFrame([("running", 5), ("delay", 1)], "word string, freq long")
+    named = {r["word"]: r["canonical"] for r in normalize.synonym_map(pairs, vocab).collect()}
+    assert named == {"exec": "running", "running": "running", "execution": "running", "late": "delay", "delay": "delay"}
+
+
+def test_settled_deletes_what_it_passed_through(spark):
+    import os
+
+    from issuetext.plans.storage import settled, shared_dir, written
+
+    kept = []
+
+    def make():
+        kept.append(written(spark.range(5), "settled-a"))
+        return written(kept[0].selectExpr("id * 2 as id"), "settled-b").where("id > 2")
+
+    out = settled(make, "settled-c")
+    assert sorted(r["id"] for r in out.collect()) == [4, 6, 8]
+    left = {name.rsplit("-", 1)[0] for _, folders, _ in os.walk(shared_dir(spark).removeprefix("file:")) for name in folders}
+    assert "settled-c" in left and not left & {"settled-a", "settled-b"}
+
+
+def test_colliding_ids_raise(spark):
+    desc = spark.createDataFrame([(1, "a"), (1, "b"), (2, "c")], "desc_id long, clean string")
+    with pytest.raises(ValueError):
+        prepare.check_ids(desc)
+    prepare.check_ids(desc.where("clean <> 'b'"))
