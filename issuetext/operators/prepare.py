@@ -47,6 +47,12 @@ def is_kept(part: Column, cartridge: Cartridge) -> Column:
     return kept & ~low.isin(sorted(cartridge.exclude)) if cartridge.exclude else kept
 
 
+def is_plain(cartridge: Cartridge) -> bool:
+    """Whether includes are words without special characters, so that protecting them from being cut changes nothing."""
+    whole = all(c.isalnum() or c == "_" for w in cartridge.include for c in w)
+    return whole and not cartridge.include_patterns and not cartridge.text_patterns
+
+
 def clean_words(text: Column, cartridge: Cartridge, fold: bool = True) -> Column:
     """Words of the cleaned description, in order; an empty array for null."""
     parts = split_specials(space_tokens(protect_text_patterns(F.coalesce(text, F.lit("")), cartridge), fold), cartridge)
@@ -59,14 +65,21 @@ def clean_descriptions(tickets: DataFrame, cartridge: Cartridge) -> DataFrame:
     Word lists of a cartridge are plan constants; a dictionary too large for that goes through
     clean_by_dictionary().
     """
-    parts = split_specials(space_tokens(protect_text_patterns(F.coalesce("description", F.lit("")), cartridge)), cartridge)
-    out = tickets.withColumn("__parts", parts).withColumn("words", F.filter("__parts", lambda p: is_kept(p, cartridge)))
-    excluded = F.exists("__parts", lambda p: p.isin(sorted(cartridge.exclude))) if cartridge.exclude else F.lit(False)
+    text = F.coalesce("description", F.lit(""))
+    inside = lambda p, words: p.isin(sorted(words)) if words else F.lit(False)
+    if is_plain(cartridge):  # one cut of the whole text, one look into one set for every part
+        parts = F.split(F.lower(text), SPECIALS)
+        keep = lambda p: inside(p, (cartridge.dictionary | cartridge.include) - cartridge.exclude - {""})
+        hit = lambda p: inside(p, cartridge.include)
+    else:
+        parts = split_specials(space_tokens(protect_text_patterns(text, cartridge)), cartridge)
+        keep, hit = (lambda p: is_kept(p, cartridge)), (lambda p: is_included(p, cartridge))
+    out = tickets.withColumn("__parts", parts).withColumn("words", F.filter("__parts", keep))
     return out.withColumns({
         "clean": F.concat_ws(" ", "words"),
         "n_words": F.size("words"),
-        "hit_include": F.exists("words", lambda p: is_included(p, cartridge)),
-        "hit_exclude": excluded,
+        "hit_include": F.exists("words", hit),
+        "hit_exclude": F.exists("__parts", lambda p: inside(p, cartridge.exclude)),
     }).drop("__parts")
 
 
