@@ -4,6 +4,7 @@ from __future__ import annotations
 
 import random
 
+import numpy as np
 import pytest
 
 pytest.importorskip("issuetext._tokenizer_assets")
@@ -45,8 +46,49 @@ def test_stage_keeps_one_of_each_group_at_similarity_0_8(spark):
     kept = corpus_pipeline.near_copies(spark, spark.createDataFrame(rows, "doc_id long, text string"), "")
     found = sorted(r["doc_id"] for r in kept.collect())
     assert found == slow_kept(rows)
+    repeated = spark.createDataFrame([*rows, *rows[:5], (None, "a b c d e f"), (None, "a b c d e f"), (None, rows[0][1])], "doc_id long, text string")
+    again = sorted(str(r["doc_id"]) for r in near_copies.keep_one(repeated.selectExpr("*", "1 as node", "2 as least")).collect())
+    assert again == sorted([*map(str, found), "None"])
     prints = [simhash.text_fingerprint(t) for _, t in rows]
     apart = [(i, j) for i in range(len(rows)) for j in range(i) if (prints[i] ^ prints[j]).bit_count() > 3]
     sets = [set(near_copies.shingle_set(t).tolist()) for _, t in rows]
     assert any(5 * len(sets[i] & sets[j]) >= 4 * len(sets[i] | sets[j]) for i, j in apart)  # what 3 bits would keep
     assert near_copies.keep_one(spark.createDataFrame([], "doc_id long, text string")).count() == 0
+
+
+def test_large_group_of_near_copies_in_blocks(spark, monkeypatch):
+    """Copies of one text with few to many changes: most are linked, many lie apart, none makes all pairs."""
+    own = random.Random(12)
+    base = [f"w{own.randrange(5000)}" for _ in range(120)]
+    rows = []
+    for i in range(150):
+        words = list(base)
+        for _ in range(own.randrange(0, 9)):
+            words[own.randrange(120)] = f"x{own.randrange(10**6)}"
+        rows.append((i, " ".join(words)))
+    monkeypatch.setattr(near_copies, "BLOCK_SHINGLES", 2000)
+    kept = near_copies.keep_one(spark.createDataFrame(rows, "doc_id long, text string"))
+    assert sorted(r["doc_id"] for r in kept.collect()) == slow_kept(rows)
+
+
+def test_joining_links_equal_brute_force():
+    own = random.Random(13)
+    sets = [sorted(own.sample(range(14), own.randrange(0, 14))) for _ in range(60)]
+    part = np.array([own.randrange(40) for _ in sets])
+    flat = np.array([x for s in sets for x in s], np.uint64)
+    a, b = near_copies.joining_links(flat, np.array([len(s) for s in sets]), part)
+
+    def groups(pairs):
+        up = {p: p for p in part.tolist()}
+        def top(p):
+            while up[p] != p:
+                p = up[p]
+            return p
+        for i, j in pairs:
+            up[top(part[i])] = top(part[j])
+        return {frozenset(q for q in up if top(q) == top(p)) for p in up}
+
+    close = [(i, j) for i in range(60) for j in range(i) if sets[i] and 5 * len(set(sets[i]) & set(sets[j])) >= 4 * len(set(sets[i]) | set(sets[j]))]
+    links = list(zip(a.tolist(), b.tolist(), strict=True))
+    assert groups(links) == groups(close) and set(map(frozenset, links)) <= set(map(frozenset, close))
+    assert len(near_copies.joining_links(np.zeros(0, np.uint64), np.zeros(3, int), np.arange(3))[0]) == 0
