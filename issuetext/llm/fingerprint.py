@@ -3,8 +3,8 @@
 Canonical form: compatibility-composed Unicode (NFKC), full case folding, composed again, runs of
 white space folded to one blank, ends trimmed. A fingerprint is 128 bits of XXH64 (two seeds) of
 that form; texts that share a bucket are compared byte by byte, and a text whose bytes differ from
-the least of its bucket gets its rank there as a suffix, so that equal fingerprints mean equal
-canonical bytes.
+the least of its bucket gets its rank there as a suffix, so that equal fingerprints of documents mean
+equal canonical bytes. An edited text is compared byte by byte with the document it was made from.
 
 Defined results: null text counts as empty; repeated rows share a fingerprint; rows that share a
 doc_id follow one another in order of their digests; a row with a null doc_id has no next document

@@ -29,7 +29,7 @@ from pyspark.sql import types as T
 
 from issuetext.llm.arrays import slices
 from issuetext.llm.patience import align
-from issuetext.plans.storage import written
+from issuetext.plans.storage import settled, written
 
 LEAST_WORDS = 25
 
@@ -150,7 +150,7 @@ def deletions(docs: DataFrame, text: str = "text", least: int = LEAST_WORDS) ->
 
     aligned = both.mapInPandas(run, "doc_id long, th long, gone array<long>").where(F.size("gone") > 0)
     each = aligned.select("doc_id", "th", F.explode("gone").alias("line"))
-    return written(each.groupBy("doc_id", "th").agg(F.sort_array(F.collect_set("line")).alias("gone")), "deletions")
+    return each.groupBy("doc_id", "th").agg(F.sort_array(F.collect_set("line")).alias("gone"))
 
 
 def without_lines(text: str, gone: list[int]) -> tuple[str, int]:
@@ -179,7 +179,7 @@ def without_lines(text: str, gone: list[int]) -> tuple[str, int]:
 def deduplicate_lines(docs: DataFrame, text: str = "text", least: int = LEAST_WORDS) -> DataFrame:
     """docs with the text shortened and a last column removed_lines LONG (one of that name is replaced)."""
     kept = docs.drop("removed_lines")
-    gone = deletions(kept, text, least).select(F.col("doc_id").alias("__d"), F.col("th").alias("__t"), F.col("gone").alias("__gone"))
+    gone = settled(lambda: deletions(kept, text, least), "deletions").select(F.col("doc_id").alias("__d"), F.col("th").alias("__t"), F.col("gone").alias("__gone"))
     keyed = kept.withColumn("__th", F.xxhash64(text))
     # a shuffle at every size: a broadcast that gives way to it later would hide what it costs
     rows = keyed.join(gone.hint("merge"), (F.col("doc_id").cast("long") == F.col("__d")) & (F.col("__th") == F.col("__t")), "left")

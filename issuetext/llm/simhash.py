@@ -29,7 +29,7 @@ from pyspark.sql import types as T
 
 from issuetext.llm.arrays import slices
 from issuetext.operators.components import connected_components
-from issuetext.plans.storage import written
+from issuetext.plans.storage import settled, written
 
 _LOWER = bytes(b + 32 if 65 <= b <= 90 else b for b in range(256))
 SEED = 42
@@ -207,23 +207,27 @@ def _named_groups(own: DataFrame, radius: int, take: int) -> DataFrame:
     )
     named = written(named, "named")
     least = named.groupBy("group").agg(F.min("least").alias("component_id"))
-    return written(named.join(least, "group").select(F.col("fp").alias("key"), "group", "component_id"), "of")
+    return named.join(least, "group").select(F.col("fp").alias("key"), "group", "component_id")
 
 
 def near_duplicates(docs: DataFrame, radius: int = 3, width: int = 3, take: int = 2) -> DataFrame:
     """(doc_id, fp LONG, component_id) of every row: component_id is the least doc_id reachable."""
     own = written(fingerprints(docs, width=width), "fps")
-    of = _named_groups(own, radius, take)
+    of = settled(lambda: _named_groups(own, radius, take), "groups")
     return own.join(of, own["fp"] == of["key"]).select("doc_id", "fp", "component_id")
 
 
 def keep_one(docs: DataFrame, radius: int = 3, width: int = 3, text: str = "text") -> DataFrame:
     """The rows of docs without near copies: of each component one row, with the least (doc_id, text hash), nulls last."""
     keyed = docs.withColumn("__th", F.xxhash64(text))
-    own = written(fingerprints(keyed, text, width, ("__th",)), "fps")
-    of = _named_groups(own, radius, 2)
-    order = F.struct(F.col("doc_id").isNull().alias("none"), "doc_id", "__th")
-    best = own.join(of, own["fp"] == of["key"]).groupBy("group").agg(F.min(order).alias("least"))
-    best = written(best.select(F.col("least.doc_id").alias("__d"), F.col("least.__th").alias("__t")), "best")
+
+    def best_rows() -> DataFrame:
+        own = written(fingerprints(keyed, text, width, ("__th",)), "fps")
+        of = written(_named_groups(own, radius, 2), "groups")
+        order = F.struct(F.col("doc_id").isNull().alias("none"), "doc_id", "__th")
+        best = own.join(of, own["fp"] == of["key"]).groupBy("group").agg(F.min(order).alias("least"))
+        return best.select(F.col("least.doc_id").alias("__d"), F.col("least.__th").alias("__t"))
+
+    best = settled(best_rows, "best")
     kept = keyed.join(best.hint("merge"), keyed["doc_id"].eqNullSafe(best["__d"]) & (keyed["__th"] == best["__t"]), "left_semi")
     return kept.dropDuplicates(["doc_id", "__th"]).select(*[F.col(f"`{c}`") for c in docs.columns])

@@ -11,9 +11,10 @@ import pytest
 pytest.importorskip("issuetext._tokenizer_assets")
 
 import corpus_pipeline  # noqa: E402
-from issuetext.llm import decontaminate, line_dedup, queries, simhash  # noqa: E402
+from issuetext.llm import decontaminate, line_dedup, queries  # noqa: E402
 from issuetext.plans.storage import written  # noqa: E402
-from tests.llm.test_operators import library_encoding, slow_components  # noqa: E402
+from tests.llm.test_near_copies import slow_kept  # noqa: E402
+from tests.llm.test_operators import library_encoding  # noqa: E402
 
 SF = "/root/testdata/sf0.001"
 
@@ -58,10 +59,8 @@ def test_lines_that_go_are_held_by_an_earlier_document(steps):
 
 
 def test_one_of_each_near_copy_group_stays(steps):
-    before = steps[2].sort_values("doc_id")
-    fps = [simhash.text_fingerprint(t) for t in before["text"]]
-    ids = before["doc_id"].tolist()
-    assert sorted(steps[3]["doc_id"]) == sorted({ids[g] for g in slow_components(fps, 3)})
+    rows = list(steps[2].sort_values("doc_id")[["doc_id", "text"]].itertuples(index=False, name=None))
+    assert sorted(steps[3]["doc_id"]) == slow_kept(rows)
 
 
 def test_contaminated_documents_go(steps):
@@ -81,3 +80,34 @@ def test_encoding_equals_the_library(steps):
 
 def test_queries_cover_the_ten_operators():
     assert [q.split("_")[0] for q in queries.QUERIES] == [f"op{n}" for n in range(1, 11)]
+
+
+ODD = "doc_id long, text string, lang string, source string, n_chars long, score double, node string, removed_lines int"
+
+
+@pytest.mark.parametrize("stage", corpus_pipeline.STAGES[:-1], ids=[n for n, _ in corpus_pipeline.STAGES[:-1]])
+def test_stages_take_odd_rows(spark, stage):
+    """Nulls in any column, empty and long texts, repeated rows, clashing names, no rows at all."""
+    words = " ".join(f"plain{i}" for i in range(400)) + "."
+    rows = [
+        (None, None, None, None, None, None, None, None),
+        (None, words, "en", None, len(words), 1.0, "n", 3),
+        (1, words + " one", "en", "s", None, None, None, None),
+        (1, words + " one", "en", "s", None, None, None, None),
+        (2, "", None, "s", 0, 0.5, "", 0),
+        (3, " \n\n ", "de", "s", 4, 0.5, "x", 1),
+        (4, "\n".join([words] * 200), "en", "s", 1, 0.5, "x", 1),
+        (5, "漢字 " * 3000, "xx", "s", 9000, 0.5, "x", 1),
+    ]
+    docs = spark.createDataFrame(rows, ODD)
+    out = stage[1](spark, docs, SF)
+    assert out.columns == docs.columns
+    assert {r["doc_id"] for r in out.collect()} <= {None, 1, 2, 3, 4, 5}
+    assert stage[1](spark, docs.limit(0), SF).count() == 0
+
+
+def test_encoding_takes_odd_rows(spark):
+    docs = spark.createDataFrame([(None, None, 1), (1, "", 2), (1, "", 2), (2, "x" * 9000, None)], "doc_id long, text string, n_tokens int")
+    found = corpus_pipeline.encode(spark, docs, SF)
+    assert sorted((r["n_tokens"] > 0) for r in found.collect()) == [False, False, False, True]
+    assert corpus_pipeline.encode(spark, docs.limit(0), SF).count() == 0
