@@ -299,3 +299,29 @@ def test_cartridge_round_trip(spark, tmp_path):
     both = Cartridge.merge(ALERT, Cartridge("extra", dictionary=frozenset({"more"}), text_patterns=("a = *",), synonyms=(("x", "y"),)))
     both.save(spark, str(tmp_path / "c"))
     assert Cartridge.load(spark, str(tmp_path / "c")) == both
+
+
+@pytest.mark.parametrize("query", ["baseline_no_prep", "baseline_clustering_on_user"])
+def test_clique_baselines_equal_removal_from_all_maximal_cliques(spark, query):
+    """Groups of raw alerts and of normalised requests, from every pair's words and every maximal clique."""
+    from issuetext.plans import queries_study  # noqa: F401
+    from issuetext.plans.frames import Frames
+    from issuetext.plans.registry import QUERIES
+
+    f = Frames(spark, "/root/testdata/sf0.001")
+    if query == "baseline_no_prep":
+        texts = {" ".join(r["description"].lower().split()) for r in f.feed("alert").select("description").collect()} - {""}
+    else:
+        texts = {r["clean"] for r in f.norm().collect()}
+    ids = {r["clean"]: r["desc_id"] for r in spark.createDataFrame([(t,) for t in texts], "clean string").select("clean", prepare.text_id(F.col("clean")).alias("desc_id")).collect()}
+    texts = sorted(texts, key=ids.get)
+    words = [frozenset(t.split()) for t in texts]
+    edges = [(i, j) for i, j in itertools.combinations(range(len(texts)), 2) if 10 * len(words[i] & words[j]) >= 4 * (len(words[i]) + len(words[j]))]
+    every = [set(c) for c in cliques.maximal_cliques(len(texts), edges)]
+    left, sizes = set(range(len(texts))), []
+    while left:
+        best = min((sorted(c & left) for c in every), key=lambda c: (-len(c), c))
+        sizes.append(len(best))
+        left -= set(best)
+    row = QUERIES[query](spark, "/root/testdata/sf0.001").first()
+    assert (row["n_groups"], row["mean_size"], row["n_small"]) == (len(sizes), round(sum(sizes) / len(sizes), 6), sum(s < 10 for s in sizes))
