@@ -7,7 +7,7 @@ from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
 from issuetext.llm import bpe, decontaminate, fingerprint, langid, license_scan, line_dedup, quality, simhash, url_filter, warc
-from issuetext.plans.storage import scratch_path, written
+from issuetext.plans.storage import scratch_path, settled
 
 
 def table(spark: SparkSession, sf_dir: str, name: str) -> DataFrame:
@@ -15,8 +15,8 @@ def table(spark: SparkSession, sf_dir: str, name: str) -> DataFrame:
 
 
 def op1_warc_revisits(spark: SparkSession, sf_dir: str) -> DataFrame:
-    path = warc.write_archives(table(spark, sf_dir, "pages"), scratch_path(spark, "archives"))
-    return warc.resolve_revisits(written(warc.read_archives(spark, path), "records"))
+    write = lambda: warc.write_archives(table(spark, sf_dir, "pages"), scratch_path(spark, "archives"))
+    return warc.resolve_revisits(settled(lambda: warc.read_archives(spark, write()), "records"))
 
 
 OP1_SQL = """
