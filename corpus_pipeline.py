@@ -24,7 +24,7 @@ def line_blocks(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
 
 
 def near_copies(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
-    """Keeps one document of each group of near copies: five-word shingles, similarity 0.8 or more."""
+    """Keeps one document of each group of near copies: SimHash and band candidates, five-word similarity 0.8 or more."""
     return copies.keep_one(docs)
 
 

@@ -1,9 +1,12 @@
-"""Near copies of the pipeline: Jaccard similarity of five-word shingles, checked exactly.
+"""Near copies of the pipeline: SimHash fingerprints, and Jaccard similarity of five-word shingles checked exactly.
 
 Two texts link when their sets of word shingles have a Jaccard similarity of at least 4/5.
-Candidates share one of 32 bands of 4 minima each: a pair at similarity s is missed with probability
-(1 - s**4)**32, below 5e-8 at 0.8. SimHash is no candidate here: texts at 0.8 lie about 10 of 64 bits
-apart, where the shards of a pigeonhole cut hold a fixed part of all fingerprints.
+Candidates come from two sources, and every candidate is checked exactly. SimHash fingerprints of the
+same shingles that differ in at most three bits are grouped by sharded BK-trees (simhash.py); each
+text of a group is a candidate with its least one. Texts at 0.8 lie about 10 bits apart, where the
+shards of a pigeonhole cut hold a fixed part of all fingerprints; for these, candidates also share
+one of 32 bands of 4 minima each: a pair at similarity s is missed with probability
+(1 - s**4)**32, below 5e-8 at 0.8.
 
 Within a band all texts are first compared with the least one, which joins most of a large group of
 copies with as many pairs as it has members. Bands whose members are then still in different
@@ -28,11 +31,13 @@ from pyspark.sql import functions as F
 from pyspark.sql import types as T
 
 from issuetext.llm.arrays import slices, spread
-from issuetext.llm.simhash import _LOWER, SEED
+from issuetext.llm.simhash import _LOWER, SEED, named_groups, text_fingerprint
 from issuetext.operators.components import connected_components
 from issuetext.plans.storage import settled, written
 
 WIDTH, BANDS, ROWS = 5, 32, 4
+#: Bits in which linked fingerprints differ at most, and blocks that a shard's key takes.
+RADIUS, TAKE = 3, 2
 #: Shingles of a block of a band's members; a task holds two blocks.
 BLOCK_SHINGLES = 250_000
 _FACTORS = np.random.default_rng(SEED).integers(0, 1 << 63, BANDS * ROWS, dtype=np.uint64) * np.uint64(2) + np.uint64(1)
@@ -66,17 +71,19 @@ def _keyed(docs: DataFrame, text: str) -> DataFrame:
 
 
 def _sketches(docs: DataFrame, text: str) -> DataFrame:
-    """(doc_id, th, node LONG: hash of the shingle set, n, bands) of every row."""
+    """(doc_id, th, node LONG: hash of the shingle set, n, fp LONG: the fingerprint's bits, bands) of every row."""
     kept = _keyed(docs, text).select("doc_id", F.col("__th").alias("th"), F.col(f"`{text}`").alias("__in"))
-    schema = T.StructType([*kept.schema.fields[:2], T.StructField("node", T.LongType()), T.StructField("n", T.LongType()), T.StructField("bands", _LONGS)])
+    schema = T.StructType([*kept.schema.fields[:2], T.StructField("node", T.LongType()), *[T.StructField(c, T.LongType()) for c in ("n", "fp")], T.StructField("bands", _LONGS)])
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         for batch in batches:
             for part in slices(batch, "__in"):
-                sets = [shingle_set(t) for t in part.column("__in").to_pylist()]
+                texts = part.column("__in").to_pylist()
+                sets = [shingle_set(t) for t in texts]
+                fps = np.array([text_fingerprint(t, WIDTH) for t in texts], np.uint64).view(np.int64)
                 nodes = np.array([xxhash.xxh64_intdigest(s.tobytes()) for s in sets], np.uint64).view(np.int64)
                 bands = pa.array([band_keys(s).view(np.int64) for s in sets], pa.list_(pa.int64()))
-                own = [part.column("doc_id"), part.column("th"), pa.array(nodes), pa.array([len(s) for s in sets], pa.int64()), bands]
+                own = [part.column("doc_id"), part.column("th"), pa.array(nodes), pa.array([len(s) for s in sets], pa.int64()), pa.array(fps), bands]
                 yield pa.RecordBatch.from_arrays(own, schema.names)
 
     return kept.mapInArrow(run, schema)
@@ -107,6 +114,16 @@ def _linked(pairs: DataFrame, sets: DataFrame) -> DataFrame:
     return both.where(9 * shared >= 4 * total).select("a", "b")
 
 
+def fingerprint_candidates(own: DataFrame) -> DataFrame:
+    """(a, b, n, first_n): of every SimHash group of own (doc_id, node, n, fp) the least node with each other one."""
+    groups = written(named_groups(own.select("doc_id", "fp"), RADIUS, TAKE), "fp-groups")
+    pairs = written(own.select("fp", "node", "n").distinct(), "fp-nodes")
+    named = written(pairs.join(groups, pairs["fp"] == groups["key"]).select("group", "node", "n").distinct(), "fp-named")
+    least = named.groupBy("group").agg(F.min("node").alias("a"), F.max("node").alias("last"), F.min_by("n", "node").alias("first_n"))
+    least = written(least.where("a <> last").drop("last"), "fp-least")
+    return named.join(least, "group").where("node <> a").select("a", F.col("node").alias("b"), "n", "first_n")
+
+
 def node_components(docs: DataFrame, text: str = "text") -> tuple[DataFrame, DataFrame, DataFrame]:
     """(rows (doc_id, th, node), nodes (node, least STRUCT), components (node, component) of linked nodes)."""
     own = written(_sketches(docs, text), "sketches")
@@ -117,12 +134,14 @@ def node_components(docs: DataFrame, text: str = "text") -> tuple[DataFrame, Dat
     spans = keyed.groupBy("key").agg(F.min("node").alias("first"), F.max("node").alias("last"), F.min_by("n", "node").alias("first_n"))
     spans = written(spans.where("first <> last").drop("last"), "spans")
     held = written(keyed.join(spans, "key").where("node <> first"), "held")
-    members = held.select("node").unionByName(held.select(F.col("first").alias("node"))).distinct()
+    near = "5 * least(n, {0}) >= 4 * greatest(n, {0})"
+    alike = written(fingerprint_candidates(own).where(near.format("first_n")).select("a", "b"), "alike")
+    members = held.select("node").unionByName(held.select(F.col("first").alias("node")))
+    members = members.unionByName(alike.select(F.explode(F.array("a", "b")).alias("node"))).distinct()
     sets = written(_sets(docs, text, written(nodes.join(members, "node"), "members")), "sets")
 
-    near = "5 * least(n, {0}) >= 4 * greatest(n, {0})"
-    star = held.where(near.format("first_n")).select(F.col("first").alias("a"), F.col("node").alias("b")).distinct()
-    links = written(_linked(written(star, "star"), sets), "links")
+    star = held.where(near.format("first_n")).select(F.col("first").alias("a"), F.col("node").alias("b"))
+    links = written(_linked(written(star.unionByName(alike).distinct(), "star"), sets), "links")
     groups = written(connected_components(links), "groups")
     rest = held.select("key", "node", "n").join(groups, "node", "left").select("key", "node", "n", F.coalesce("component", "node").alias("c"))
     rest = written(rest, "rest")

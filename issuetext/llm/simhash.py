@@ -198,7 +198,7 @@ def link_edges(distinct: DataFrame, radius: int = 3, take: int = 2, block: int =
     return dealt.mapInPandas(run, "a long, b long")
 
 
-def _named_groups(own: DataFrame, radius: int, take: int) -> DataFrame:
+def named_groups(own: DataFrame, radius: int, take: int) -> DataFrame:
     """(key LONG, group LONG, component_id) of every distinct fingerprint of own (doc_id, fp)."""
     distinct = written(own.groupBy("fp").agg(F.min("doc_id").alias("least")), "distinct")
     groups = connected_components(written(link_edges(distinct, radius, take), "links"))
@@ -213,7 +213,7 @@ def _named_groups(own: DataFrame, radius: int, take: int) -> DataFrame:
 def near_duplicates(docs: DataFrame, radius: int = 3, width: int = 3, take: int = 2) -> DataFrame:
     """(doc_id, fp LONG, component_id) of every row: component_id is the least doc_id reachable."""
     own = written(fingerprints(docs, width=width), "fps")
-    of = settled(lambda: _named_groups(own, radius, take), "groups")
+    of = settled(lambda: named_groups(own, radius, take), "groups")
     return own.join(of, own["fp"] == of["key"]).select("doc_id", "fp", "component_id")
 
 
@@ -223,7 +223,7 @@ def keep_one(docs: DataFrame, radius: int = 3, width: int = 3, text: str = "text
 
     def best_rows() -> DataFrame:
         own = written(fingerprints(keyed, text, width, ("__th",)), "fps")
-        of = written(_named_groups(own, radius, 2), "groups")
+        of = written(named_groups(own, radius, 2), "groups")
         order = F.struct(F.col("doc_id").isNull().alias("none"), "doc_id", "__th")
         best = own.join(of, own["fp"] == of["key"]).groupBy("group").agg(F.min(order).alias("least"))
         return best.select(F.col("least.doc_id").alias("__d"), F.col("least.__th").alias("__t"))

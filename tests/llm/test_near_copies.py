@@ -92,3 +92,20 @@ def test_joining_links_equal_brute_force():
     links = list(zip(a.tolist(), b.tolist(), strict=True))
     assert groups(links) == groups(close) and set(map(frozenset, links)) <= set(map(frozenset, close))
     assert len(near_copies.joining_links(np.zeros(0, np.uint64), np.zeros(3, int), np.arange(3))[0]) == 0
+
+
+def test_fingerprints_give_candidates_that_are_checked(spark, monkeypatch):
+    """Repeats weigh in a fingerprint but not in a set of shingles: alike in bits is a candidate, not yet a link."""
+    own = random.Random(3)
+    fresh = lambda n: [f"v{own.randrange(10**6)}" for _ in range(n)]
+    chorus, text = fresh(8) * 60, fresh(900)
+    rows = [(1, " ".join(chorus + fresh(40))), (2, " ".join(chorus + fresh(40))), (3, " ".join(text)), (4, " ".join(text + ["end"])), (5, " ".join(fresh(300)))]
+    bits = [simhash.text_fingerprint(t, near_copies.WIDTH) for _, t in rows]
+    assert (bits[0] ^ bits[1]).bit_count() <= 3 and (bits[2] ^ bits[3]).bit_count() <= 3
+    found = []
+    candidates = near_copies.fingerprint_candidates
+    monkeypatch.setattr(near_copies, "fingerprint_candidates", lambda df: found.extend(candidates(df).select("n", "first_n").collect()) or candidates(df))
+    docs = spark.createDataFrame(rows, "doc_id long, text string")
+    assert sorted(r["doc_id"] for r in corpus_pipeline.near_copies(spark, docs, "").collect()) == slow_kept(rows) == [1, 2, 3, 5]
+    size = [len(near_copies.shingle_set(t)) for _, t in rows]
+    assert sorted(sorted(r) for r in found) == [sorted(size[:2]), sorted(size[2:4])]
